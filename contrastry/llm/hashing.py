@@ -92,7 +92,7 @@ def shingle_sets(raws: list[bytes], width: int, lower: bool = True) -> Iterator[
         elif b > a:
             short = np.zeros(1, U)
             for j in range(b - a):
-                short += words[a + j] * _PLACE[j]
+                short += words[a + j : a + j + 1] * _PLACE[j]
             yield mix64(short + U(b - a))
         else:
             yield np.zeros(0, U)

@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
-from . import bpe, fingerprint, language, mixing, quality, warc
+from . import bpe, fingerprint, language, mixing, ngram_join, quality, warc
 
 QUERIES = {
     "op3_exact_digest": fingerprint.op3_exact_digest,
     "op4_quality": quality.op4_quality,
     "op5_byte_bpe": bpe.op5_byte_bpe,
     "op6_language_id": language.op6_language_id,
+    "op7_ngram_join": ngram_join.op7_ngram_join,
     "op9_source_mix": mixing.op9_source_mix,
     "op10_warc": warc.op10_warc,
 }
