@@ -23,10 +23,12 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import learnable, ship, small_batches, table, text_or_empty  # noqa: F401
+from .common import learnable, ship, table, text_or_empty
 
 SYMBOLS, GRAMS = 64, 64**3
 UNKNOWN = "und"
+#: Name of the text that is read and not returned.
+_READ = "text_read_by_language"
 
 
 @lru_cache(maxsize=1)
@@ -130,7 +132,7 @@ def _predict(profiles: Profiles, sharpness: float):
     def predict(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
             langs, scores = [], []
-            for piece in _pieces(batch["text"].tolist()):
+            for piece in _pieces(batch[_READ].tolist()):
                 if not profiles.langs:
                     langs += [UNKNOWN] * len(piece)
                     scores += [0.0] * len(piece)
@@ -139,17 +141,19 @@ def _predict(profiles: Profiles, sharpness: float):
                 odds = np.exp(sharpness * (cos - cos.max(axis=1, keepdims=True)))
                 langs += [profiles.langs[i] if x else UNKNOWN for i, x in zip(cos.argmax(axis=1), letter)]
                 scores += [float(o) if x else 0.0 for o, x in zip((odds / odds.sum(axis=1, keepdims=True)).max(axis=1), letter)]
-            out = batch.drop(columns="text")
+            out = batch.drop(columns=_READ)
             out["lang_pred"], out["score"] = langs, scores
             yield out
 
     return predict
 
 
-def predict(docs: DataFrame, profiles: Profiles, sharpness: float = 20.0) -> DataFrame:
-    """doc_id, held_out, lang_pred and score of every row of docs; score is a soft maximum over cosines."""
-    rows = docs.select("doc_id", (~learnable()).alias("held_out"), text_or_empty().alias("text"))
-    return rows.mapInPandas(_predict(profiles, sharpness), "doc_id long, held_out boolean, lang_pred string, score double")
+def predict(docs: DataFrame, profiles: Profiles, sharpness: float = 20.0, keep: list[str] | None = None) -> DataFrame:
+    """doc_id, held_out, lang_pred and score of every row of docs; score is a soft maximum over cosines. keep: columns of docs to return in place of doc_id and held_out."""
+    plain = [F.col("doc_id"), (~learnable()).alias("held_out")] if keep is None else [F.col(c) for c in keep]
+    rows = docs.select(*plain, text_or_empty().alias(_READ))
+    schema = rows.drop(_READ).schema.add("lang_pred", "string").add("score", "double")
+    return rows.mapInPandas(_predict(profiles, sharpness), schema)
 
 
 def op6_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
