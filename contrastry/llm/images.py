@@ -163,7 +163,7 @@ def _look_up(tables: HammingTables, most_bits: int, min_votes: int, tolerance: i
     return run
 
 
-def search(queries: DataFrame, everything: DataFrame, block: int = 20_000, most_bits: int = 40, min_votes: int = 4, tolerance: int = 4) -> DataFrame:
+def search(queries: DataFrame, everything: DataFrame, block: int = 20_000, most_bits: int = 40, min_votes: int = 10, tolerance: int = 4) -> DataFrame:
     """Matches of query images among all images, both as corners; the queries go in blocks of so many corners."""
     spark, out, held = everything.sparkSession, [], []
     # An image's corners must meet in one task and batch of rows: they are rows of one input row, in order.

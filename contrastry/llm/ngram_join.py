@@ -7,12 +7,14 @@ buckets. Every candidate must also share a prefix token under further orders, ra
 before the two whole sets are compared. A sketch only orders tokens, so its errors cost time, never
 a link.
 
-Documents with one set are one node. Buckets are not expanded into all pairs: each node is first
-compared with one hub of each of its buckets (the node in the most and largest buckets, so the least
-edited of a group of near copies), which connects most of a group in linear work. Then only nodes of
-a bucket that are still in different components are compared: small buckets as pairs, large ones in
-blocks of bounded size whose intersections are one product of incidence matrices, from which a
-spanning forest of the links is kept. No pair that could connect two components is left out.
+Documents with one set are one node. Only buckets of a bounded size are expanded into pairs, and only
+pairs whose sizes and whose places of the shared token allow the similarity (of the first token that
+two sets share, each has at most so many more to share as follow it). In a larger bucket each node is
+first compared with one hub (the node in the most and largest buckets, so the least edited of a group
+of near copies), which connects most of a group in linear work. Then nodes of such a bucket that are
+still in different components are compared in blocks of bounded size whose intersections are one
+product of incidence matrices, from which a spanning forest of the links is kept. No pair that could
+connect two components is left out.
 
 Defined results: words are runs of anything but blank and tab to carriage return, A-Z lower-cased;
 with fewer words than the width the whole sequence is one shingle; null or wordless texts have the
@@ -114,7 +116,8 @@ def _signatures(width: int, percent: int, steps):
                         continue
                     rank = (step[_slot(tokens)].astype(U) << U(48)) | (mix64(tokens) >> U(16))
                     k = prefix_length(n, percent)
-                    first = np.argpartition(rank, k - 1)[:k] if k < n else slice(None)
+                    first = np.argpartition(rank, k - 1)[:k] if k < n else np.arange(n)
+                    first = first[np.argsort(rank[first])]
                     rows.append((n, _node(tokens), tokens[first].view(np.int64)))
             out = pd.DataFrame(rows, columns=["n", "node", "prefix"])
             out["node"] = out["node"].astype("Int64")
@@ -224,19 +227,33 @@ class NgramJoin:
         steps.unpersist()
 
     def shared(self) -> DataFrame:
-        """token, node, n and m (nodes in the token's bucket), for prefix tokens of two nodes or more."""
+        """token, node, n, place (in the node's prefix) and m (nodes in the token's bucket), for prefix tokens of two nodes or more."""
         nodes = self.rows.filter("n > 0").groupBy("node").agg(F.first("n").alias("n"), F.first("prefix").alias("prefix"))
-        tokens = nodes.select("node", "n", F.explode("prefix").alias("token"))
+        tokens = nodes.select("node", "n", F.posexplode("prefix").alias("place", "token"))
         buckets = tokens.groupBy("token").agg(F.count(F.lit(1)).alias("m")).filter("m > 1")
         return materialise(tokens.join(buckets, "token"), "join-shared")
 
+    def _possible(self):
+        """Whether sizes and the places of a shared token allow two nodes a and b to be alike."""
+        least = F.ceil(F.lit(self.percent) * (F.col("n_a") + F.col("n_b")) / F.lit(100 + self.percent))
+        return _fits("n_a", "n_b", self.percent) & (F.least(F.col("n_a") - F.col("place_a"), F.col("n_b") - F.col("place_b")) >= least)
+
+    def small_pairs(self, shared: DataFrame) -> DataFrame:
+        """a and b: pairs of buckets of bounded size that may be alike."""
+        small = shared.filter(F.col("m") <= SMALL_BUCKET)
+        x, y = (small.select("token", *[F.col(c).alias(f"{c}_{s}") for c in ("node", "n", "place")]) for s in "ab")
+        pairs = x.join(y, "token").filter((F.col("node_a") < F.col("node_b")) & self._possible())
+        return pairs.select(F.col("node_a").alias("a"), F.col("node_b").alias("b"))
+
     def hub_pairs(self, shared: DataFrame) -> DataFrame:
-        """a and b: every node with the hubs of its buckets, where sizes allow a link."""
-        central = shared.groupBy("node", "n").agg(F.sum("m").alias("score"))
-        scored = shared.select("token", "node").join(central, "node")
-        hubs = scored.groupBy("token").agg(F.max(F.struct("score", "node", "n")).alias("hub"))
-        pairs = shared.select("token", "node", "n").join(hubs, "token").filter((F.col("node") != F.col("hub.node")) & (F.least("n", "hub.n") * 100 >= F.greatest("n", "hub.n") * self.percent))
-        return materialise(pairs.select(F.least("node", "hub.node").alias("a"), F.greatest("node", "hub.node").alias("b")).distinct(), "join-pairs")
+        """a and b: nodes of larger buckets with their bucket's hub, where they may be alike."""
+        large = shared.filter(F.col("m") > SMALL_BUCKET)
+        central = large.groupBy("node").agg(F.sum("m").alias("score"))
+        hubs = large.join(central, "node").groupBy("token").agg(F.max(F.struct("score", "node", "n", "place")).alias("hub"))
+        hubs = hubs.select("token", F.col("hub.node").alias("node_b"), F.col("hub.n").alias("n_b"), F.col("hub.place").alias("place_b"))
+        sides = large.select("token", F.col("node").alias("node_a"), F.col("n").alias("n_a"), F.col("place").alias("place_a"))
+        pairs = sides.join(hubs, "token").filter((F.col("node_a") != F.col("node_b")) & _fits("n_a", "n_b", self.percent))
+        return pairs.select(F.least("node_a", "node_b").alias("a"), F.greatest("node_a", "node_b").alias("b"))
 
     def verified(self, pairs: DataFrame, sets: DataFrame) -> DataFrame:
         sides = pairs.join(sets.select(F.col("node").alias("a"), F.col("tokens").alias("tokens_a")), "a").join(sets.select(F.col("node").alias("b"), F.col("tokens").alias("tokens_b")), "b")
@@ -254,25 +271,21 @@ class NgramJoin:
     def links(self) -> DataFrame:
         """a and b: links that connect every pair of alike nodes, directly or by way of others."""
         shared = self.shared()
-        first = self.hub_pairs(shared)
-        sets = self.sets(shared.select("node").distinct())
-        found = self.verified(first, sets)
-        labels = components(found)
-        tagged = shared.join(labels, "node", "left").withColumn("label", F.coalesce("label", "node"))
+        pairs = materialise(self.small_pairs(shared).unionByName(self.hub_pairs(shared)).distinct(), "join-pairs")
+        large = materialise(shared.filter(F.col("m") > SMALL_BUCKET).select("token", "node"), "join-large")
+        nodes = pairs.select(F.explode(F.array("a", "b")).alias("node")).unionByName(large.select("node")).distinct()
+        sets = self.sets(nodes)
+        found = self.verified(pairs, sets)
+        if large.isEmpty():
+            return found
+        tagged = large.join(components(found), "node", "left").withColumn("label", F.coalesce("label", "node"))
         apart = tagged.groupBy("token").agg(F.min("label").alias("l"), F.max("label").alias("h")).filter("l < h").select("token")
         tagged = materialise(tagged.join(apart, "token", "left_semi"), "join-apart")
-        return found.unionByName(self.verified(self.pairs_apart(tagged).join(first, ["a", "b"], "left_anti"), sets)).unionByName(self.blocks_apart(tagged, sets))
-
-    def pairs_apart(self, tagged: DataFrame) -> DataFrame:
-        """Pairs of a small bucket that are in different components and whose sizes allow a link."""
-        small = tagged.filter(F.col("m") <= SMALL_BUCKET)
-        x, y = (small.select("token", *[F.col(c).alias(f"{c}_{s}") for c in ("node", "n", "label")]) for s in "ab")
-        pairs = x.join(y, "token").filter((F.col("label_a") != F.col("label_b")) & (F.col("node_a") < F.col("node_b")) & _fits("n_a", "n_b", self.percent))
-        return pairs.select(F.col("node_a").alias("a"), F.col("node_b").alias("b")).distinct()
+        return found.unionByName(self.blocks_apart(tagged, sets))
 
     def blocks_apart(self, tagged: DataFrame, sets: DataFrame) -> DataFrame:
         """Links between components within large buckets; blocks of one component are not compared with each other."""
-        large = tagged.filter(F.col("m") > SMALL_BUCKET).select("token", "node", "label")
+        large = tagged.select("token", "node", "label")
         inside = large.groupBy("token", "label").agg(F.count(F.lit(1)).alias("k"))
         large = large.join(inside, ["token", "label"]).withColumn("one", F.when(F.col("k") >= SMALL_BUCKET, F.col("label")))
         # Tokens in the same nodes have the same buckets: one of them is enough.
