@@ -19,7 +19,10 @@ COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
 
 def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents with a recognised language, which replaces the given one."""
-    found = language.predict(docs, language.learn(docs), keep=COLUMNS)
+    profiles = language.learn(docs)
+    if not profiles.langs:  # nothing to compare with: only texts without a letter go
+        return docs.filter(F.col("text").rlike(r"\p{L}")).select(*COLUMNS)
+    found = language.predict(docs, profiles, keep=COLUMNS)
     return found.filter(F.col("lang_pred") != language.UNKNOWN).withColumn("lang", F.col("lang_pred")).select(*COLUMNS)
 
 
