@@ -1,0 +1 @@
+"""What the contrast operator is compared with."""

@@ -23,13 +23,18 @@ def to_plain_sql(spec: ContrastSpec, base: str, side: str = "is_test", digits: i
         return f"{'g' if part[0] == 'g' else 'x'}.{'c' if part in ('gc', 'b') else 't'}{name[agg]}"
 
     dims = ", ".join(spec.on)
+    kept = [i for i in range(m) if i not in fixed.dropped]
+    grouped = ", ".join(spec.on[i] for i in kept)
+    # Dropped columns stay in the result as typed nulls.
+    shown = ", ".join(c if i in kept else f"max(CASE WHEN FALSE THEN {c} END) AS {c}" for i, c in enumerate(spec.on))
     # grouping_id sets a bit for each absent column, the first column highest.
-    gid = lambda s: sum(1 << (m - 1 - i) for i in range(m) if i not in s)
+    place = {i: 1 << (len(kept) - 1 - p) for p, i in enumerate(kept)}
+    gid = lambda s: sum(b for i, b in place.items() if i not in s)
     mask = "CASE x.gid " + " ".join(f"WHEN {gid(s)} THEN {sum(1 << i for i in s)}" for s in subsets) + " END"
     order = "CASE x.gid " + " ".join(f"WHEN {gid(s)} THEN {len(s)}" for s in subsets) + " END"
     known = ""
     if spec.null_policy == "skip":
-        known = " AND " + " AND ".join(f"({c} IS NOT NULL OR (gid // {1 << (m - 1 - i)}) % 2 = 1)" for i, c in enumerate(spec.on))
+        known = " AND " + " AND ".join(f"({c} IS NOT NULL OR (gid // {place[i]}) % 2 = 1)" for i, c in enumerate(spec.on) if i in place)
     checks, scores = [], []
     for clause in spec.compare_by:
         if clause.metric.sql is None:
@@ -44,7 +49,7 @@ def to_plain_sql(spec: ContrastSpec, base: str, side: str = "is_test", digits: i
     text = f"""WITH base AS ({base}),
 rows_in AS (SELECT * FROM base WHERE {side} IS NOT NULL),
 g AS (SELECT {', '.join(sums)} FROM rows_in),
-cells AS (SELECT {dims}, grouping_id({dims}) AS gid, {', '.join(sums)} FROM rows_in GROUP BY GROUPING SETS ({', '.join('(' + ', '.join(spec.on[i] for i in s) + ')' for s in subsets)})),
+cells AS (SELECT {shown}, grouping_id({grouped}) AS gid, {', '.join(sums)} FROM rows_in GROUP BY GROUPING SETS ({', '.join('(' + ', '.join(spec.on[i] for i in s) + ')' for s in subsets)})),
 x AS (SELECT * FROM cells WHERE TRUE{known}),
 scored AS (SELECT {', '.join('x.' + c for c in spec.on)}, {order} AS ord, CAST({mask} AS BIGINT) AS mask, x.t0 AS test_count, x.c0 AS control_count, {', '.join(scores)} FROM x CROSS JOIN g),
 passing AS (SELECT * FROM scored WHERE {' AND '.join(checks)})
