@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .baselines import engines, relational
-from .functions.metrics import background_z, define_metric, divided, divided_sql, risk_ratio, support
+from .functions.metrics import background_z, define_metric, divided, divided_sql, intervention, risk_ratio, support
 from .operators import anti, cover, fd, itemsets
 from .operators.contrast import contrast, contrast_by, contrast_periods
 from .operators.join import JoinDim, contrast_join
@@ -168,7 +168,7 @@ def m_fpgrowth(spark, sf_dir):
 FIM_SPEC = ContrastSpec(FIM_ON, (support() >= 0.02,), 3, False)
 FIM_BASE = "SELECT l_returnflag, l_linestatus, p_type, p_brand, TRUE AS is_test FROM lineitem JOIN part ON l_partkey = p_partkey"
 FIM_SQL = to_plain_sql(FIM_SPEC, FIM_BASE, SIDE, 6)
-ITEMS_SQL = "SELECT array_to_string(list_sort(list_filter([" + ", ".join(f"'{c}=' || {c}" for c in FIM_ON) + f"], x -> x IS NOT NULL)), '|') AS items, test_count AS freq FROM ({FIM_SQL})"
+ITEMS_SQL = "SELECT array_to_string(list_sort(list_filter([" + ", ".join(f"'{c}=' || {c}" for c in FIM_ON) + f"], lambda x: x IS NOT NULL)), '|') AS items, test_count AS freq FROM ({FIM_SQL})"
 
 
 def m_cube_intervention(spark, sf_dir):
@@ -211,6 +211,7 @@ QUERIES = {name: w.query() for name, w in WORKLOADS.items()} | {
     "m_cube_intervention": m_cube_intervention, "m_cover": m_cover, "w_diagnose_docs": w_diagnose_docs, "m_combo_count": m_combo_count,
 }
 
+CUBE_SPEC = ContrastSpec(("lang", "size_band", "toxic"), (intervention() >= 0.17, support() >= 0.02), 3, False)
 _same = DOCS.oracle()
 _joined = to_plain_sql(ContrastSpec(JOIN_ON, JOIN_CLAUSES, 3, False), JOIN_SQL, SIDE, 6)
 ORACLE_SQL = {name: w.oracle() for name, w in WORKLOADS.items()} | {
@@ -223,5 +224,5 @@ ORACLE_SQL = {name: w.oracle() for name, w in WORKLOADS.items()} | {
     "m_fim": f"SELECT l_returnflag, l_linestatus, p_type, p_brand, ord, mask, test_count, support FROM ({FIM_SQL})",
     "m_fim_maximal": f"WITH f AS ({FIM_SQL}) SELECT l_returnflag, l_linestatus, p_type, p_brand, ord, mask, test_count, support FROM f p WHERE NOT EXISTS (SELECT 1 FROM f q WHERE q.ord > p.ord AND " + " AND ".join(f"(p.{c} IS NULL OR p.{c} = q.{c})" for c in FIM_ON) + ")",
     "m_apriori": ITEMS_SQL, "m_fpgrowth": ITEMS_SQL, "m_combo_count": COMBO_SQL,
-    "m_cube_intervention": f"SELECT lang, size_band, toxic, mask, test_count, control_count, intervention FROM ({WORKLOADS['m_contrast_intervention'].oracle()}) WHERE source IS NULL",
+    "m_cube_intervention": f"SELECT lang, size_band, toxic, mask, test_count, control_count, intervention FROM ({to_plain_sql(CUBE_SPEC, DOCS.sql, SIDE, 6)})",
 }

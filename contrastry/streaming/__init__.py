@@ -1,0 +1 @@
+"""Contrast counts over streams."""
