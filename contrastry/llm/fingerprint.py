@@ -74,8 +74,9 @@ def _walk(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
 
 
 def _frame(rows: list[tuple]) -> pd.DataFrame:
-    df = pd.DataFrame(rows, columns=["kind", "part", "doc_id", "text", *FIELDS])
-    return df.astype({"doc_id": "Int64", "n_chars": "Int64", "near_edited": "float64", "near_next": "float64"})
+    kinds = {"part": "int32", "doc_id": "Int64", "n_chars": "Int64", "near_edited": "float64", "near_next": "float64"}
+    names = ["kind", "part", "doc_id", "text", *FIELDS]
+    return pd.DataFrame({n: pd.Series([r[i] for r in rows], dtype=kinds.get(n, "object")) for i, n in enumerate(names)})
 
 
 def _finish(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:

@@ -119,10 +119,9 @@ def _signatures(width: int, percent: int, steps):
                     first = np.argpartition(rank, k - 1)[:k] if k < n else np.arange(n)
                     first = first[np.argsort(rank[first])]
                     rows.append((n, _node(tokens), tokens[first].view(np.int64)))
-            out = pd.DataFrame(rows, columns=["n", "node", "prefix"])
-            out["node"] = out["node"].astype("Int64")
-            out.insert(0, "doc_id", batch["doc_id"].astype("Int64").to_numpy())
-            yield out
+            # Nullable integers from the start: a float column between would round the nodes.
+            node = pd.array([r[1] for r in rows], dtype="Int64")
+            yield pd.DataFrame({"doc_id": batch["doc_id"].astype("Int64").array, "n": [r[0] for r in rows], "node": node, "prefix": [r[2] for r in rows]})
 
     return run
 

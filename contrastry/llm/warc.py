@@ -126,12 +126,8 @@ def _writer(folder: str, roll_bytes: int, level: int):
 
 
 def _frame(rows: list[tuple], names: list[str]) -> pd.DataFrame:
-    df = pd.DataFrame(rows, columns=names)
-    if "page_id" in names:
-        df["page_id"] = df["page_id"].astype("Int64")
-    if "refers_to" in names:
-        df["refers_to"] = df["refers_to"].astype("Int64")
-    return df
+    whole = {"page_id", "refers_to", "offset", "length", "payload_bytes"}
+    return pd.DataFrame({n: pd.array([r[i] for r in rows], dtype="Int64" if n in whole else "object") for i, n in enumerate(names)})
 
 
 def _block_writer(folder: str, lines_per_block: int):
