@@ -18,6 +18,7 @@ repeated matches; empty tables give no rows; only the id and image columns are r
 from __future__ import annotations
 
 from collections.abc import Callable, Iterator
+from functools import lru_cache
 
 import numpy as np
 import pandas as pd
@@ -51,7 +52,7 @@ def _box(a: np.ndarray, r: int) -> np.ndarray:
 _ROWS, _COLUMNS = _pattern()
 
 
-def corners(image: np.ndarray, scales: tuple[int, ...] = SCALES, quality: float = 0.01) -> list[tuple[int, int, int, bytes]]:
+def corners(image: np.ndarray, scales: tuple[int, ...] = SCALES, quality: float = 0.2) -> list[tuple[int, int, int, bytes]]:
     """scale, row, column (in pixels of the full image) and descriptor of the corners of a grey image."""
     out = []
     for scale in scales:
@@ -89,12 +90,13 @@ def corners(image: np.ndarray, scales: tuple[int, ...] = SCALES, quality: float
 def _describe(decode: Callable[[object], np.ndarray | None]):
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
-            rows = []
-            for image_id, raw in zip(batch["image_id"], batch["image"]):
-                image = decode(raw) if raw is not None else None
-                if image is not None and not pd.isna(image_id):
-                    rows += [(int(image_id), *c) for c in corners(image)]
-            yield pd.DataFrame(rows, columns=["image_id", "scale", "y", "x", "descriptor"])
+            for a in range(0, len(batch), 200):
+                rows = []
+                for image_id, raw in zip(batch["image_id"].iloc[a : a + 200], batch["image"].iloc[a : a + 200]):
+                    image = decode(raw) if raw is not None else None
+                    if image is not None and not pd.isna(image_id):
+                        rows += [(int(image_id), *c) for c in corners(image)]
+                yield pd.DataFrame(rows, columns=["image_id", "scale", "y", "x", "descriptor"])
 
     return run
 
@@ -115,9 +117,15 @@ class HammingTables:
         self.order = [np.argsort(keys[:, t], kind="stable") for t in range(TABLES)]
         self.keys = [keys[o, t] for t, o in enumerate(self.order)]
 
-    def near(self, bits: np.ndarray, most: int) -> tuple[np.ndarray, np.ndarray]:
-        """Pairs (row of bits, row of the tables) that share a key and differ in at most so many bits, once each."""
+    def near(self, bits: np.ndarray, most: int, step: int = 500_000) -> tuple[np.ndarray, np.ndarray]:
+        """Pairs (row of bits, row of the tables) that share a key and differ in at most so many bits, once each; rows go in steps of about so many key hits."""
         keys = np.ascontiguousarray(bits).view("<u4")
+        hits = sum((np.searchsorted(k, keys[:, t], "right") - np.searchsorted(k, keys[:, t], "left") for t, k in enumerate(self.keys)), np.zeros(len(bits), np.int64))
+        cuts = [0, *(np.flatnonzero(np.diff(np.cumsum(hits) // step)) + 1).tolist(), len(bits)]
+        parts = [self._near(bits[a:b], keys[a:b], most, a) for a, b in zip(cuts, cuts[1:]) if b > a]
+        return tuple(np.concatenate(x) for x in zip(*parts)) if parts else (np.zeros(0, np.int64), np.zeros(0, np.int64))
+
+    def _near(self, bits: np.ndarray, keys: np.ndarray, most: int, first: int) -> tuple[np.ndarray, np.ndarray]:
         found = []
         for t in range(TABLES):
             low, high = np.searchsorted(self.keys[t], keys[:, t], "left"), np.searchsorted(self.keys[t], keys[:, t], "right")
@@ -131,7 +139,7 @@ class HammingTables:
         for a in range(0, len(both), 100_000):
             part = slice(a, a + 100_000)
             good[part] = np.bitwise_count(bits[mine[part]] ^ self.bits[other[part]]).sum(axis=1) <= most
-        return mine[good], other[good]
+        return mine[good] + first, other[good]
 
 
 def consensus(query: np.ndarray, image: np.ndarray, shifts: np.ndarray, tolerance: int) -> list[tuple]:
@@ -151,8 +159,8 @@ def _look_up(tables: HammingTables, most_bits: int, min_votes: int, tolerance: i
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
             out = []
-            for a in range(0, len(batch), 5000):
-                part = batch.iloc[a : a + 5000]
+            for a in range(0, len(batch), 2000):
+                part = batch.iloc[a : a + 2000]
                 bits = np.frombuffer(b"".join(part["descriptor"]), dtype=np.uint8).reshape(len(part), -1)
                 mine, other = tables.near(bits, most_bits)
                 ids, scale, y, x = (part[c].to_numpy("int64")[mine] for c in ("image_id", "scale", "y", "x"))
@@ -163,7 +171,7 @@ def _look_up(tables: HammingTables, most_bits: int, min_votes: int, tolerance: i
     return run
 
 
-def search(queries: DataFrame, everything: DataFrame, block: int = 20_000, most_bits: int = 40, min_votes: int = 10, tolerance: int = 4) -> DataFrame:
+def search(queries: DataFrame, everything: DataFrame, block: int = 60_000, most_bits: int = 24, min_votes: int = 8, tolerance: int = 4) -> DataFrame:
     """Matches of query images among all images, both as corners; the queries go in blocks of so many corners."""
     spark, out, held = everything.sparkSession, [], []
     # An image's corners must meet in one task and batch of rows: they are rows of one input row, in order.
@@ -191,15 +199,23 @@ def search(queries: DataFrame, everything: DataFrame, block: int = 20_000, most_
     return best.select("query_id", "image_id", "b.*")
 
 
-def heat_image(vector, side: int = 96) -> np.ndarray | None:
-    """An embedding of 64 numbers as a grey image: its 8 x 8 grid, each value the height of a small square on a ramp."""
+@lru_cache(maxsize=1)
+def _waves(n: int = 64, side: int = 96) -> np.ndarray:
+    """Plane waves with wavelengths of 7 to 24 pixels in all directions."""
+    r = np.random.default_rng(23)
+    angle, phase, pixels = r.uniform(0, np.pi, n), r.uniform(0, 2 * np.pi, n), np.arange(side)
+    k = 2 * np.pi / r.uniform(7, 24, n)
+    across = np.cos(angle)[:, None, None] * pixels[:, None] + np.sin(angle)[:, None, None] * pixels
+    return np.cos(k[:, None, None] * across + phase[:, None, None]).astype(np.float32)
+
+
+def wave_image(vector) -> np.ndarray | None:
+    """An embedding of 64 numbers as a grey image: its numbers are the heights of 64 fixed plane waves."""
     if vector is None or len(vector) != 64:
         return None
-    grid = np.asarray(vector, dtype=float).reshape(8, 8)
-    grid = np.where(np.isfinite(grid), grid, 0.0)
-    low, high = grid.min(), grid.max()
-    cells = np.kron((grid - low) / max(high - low, 1e-9), np.ones((side // 8, side // 8)))
-    return np.clip(30 + 190 * cells, 0, 255).astype(np.uint8)
+    v = np.nan_to_num(np.asarray(vector, dtype=np.float32), nan=0.0, posinf=0.0, neginf=0.0)
+    field = np.tensordot(v, _waves(), axes=1)
+    return np.clip(128 + 45 * field / max(float(field.std()), 1e-9), 0, 255).astype(np.uint8)
 
 
 def edited_copy(image: np.ndarray | None) -> np.ndarray | None:
@@ -211,13 +227,13 @@ def edited_copy(image: np.ndarray | None) -> np.ndarray | None:
     return out
 
 
-def _heat_copy(vector) -> np.ndarray | None:
-    return edited_copy(heat_image(vector))
+def _wave_copy(vector) -> np.ndarray | None:
+    return edited_copy(wave_image(vector))
 
 
 def op2_image_copies(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Edited copies of the images of every 50th embedding, searched among the images of all embeddings."""
     images = table(spark, sf_dir, "embeddings").select(F.col("vec_id").alias("image_id"), F.col("embedding").alias("image"))
-    everything = materialise(describe(images, heat_image), "image-corners")
-    queries = materialise(describe(images.filter("image_id % 50 = 0"), _heat_copy), "image-queries")
+    everything = materialise(describe(images, wave_image), "image-corners")
+    queries = materialise(describe(images.filter("image_id % 50 = 0"), _wave_copy), "image-queries")
     return search(queries, everything)
