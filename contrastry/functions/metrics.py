@@ -16,11 +16,11 @@ Views = dict[str, AggView]
 
 def divided(x: Column, y: Column) -> Column:
     x, y = x.cast("double"), y.cast("double")
-    return F.when(y != 0, x / F.when(y != 0, y)).when(x > 0, F.lit(float("inf")))
+    return F.when(y != 0, x / F.when(y != 0, y)).when((y == 0) & (x > 0), F.lit(float("inf")))
 
 
 def divided_sql(x: str, y: str) -> str:
-    return f"(CASE WHEN ({y}) <> 0 THEN CAST(({x}) AS DOUBLE) / ({y}) WHEN ({x}) > 0 THEN CAST('Infinity' AS DOUBLE) END)"
+    return f"(CASE WHEN ({y}) <> 0 THEN CAST(({x}) AS DOUBLE) / ({y}) WHEN ({y}) = 0 AND ({x}) > 0 THEN CAST('Infinity' AS DOUBLE) END)"
 
 
 def support() -> Metric:
