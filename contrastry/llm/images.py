@@ -52,7 +52,7 @@ def _box(a: np.ndarray, r: int) -> np.ndarray:
 _ROWS, _COLUMNS = _pattern()
 
 
-def corners(image: np.ndarray, scales: tuple[int, ...] = SCALES, quality: float = 0.2) -> list[tuple[int, int, int, bytes]]:
+def corners(image: np.ndarray, scales: tuple[int, ...] = SCALES, quality: float = 0.02) -> list[tuple[int, int, int, bytes]]:
     """scale, row, column (in pixels of the full image) and descriptor of the corners of a grey image."""
     out = []
     for scale in scales:
