@@ -231,9 +231,16 @@ def _wave_copy(vector) -> np.ndarray | None:
     return edited_copy(wave_image(vector))
 
 
+def by_image(images: DataFrame, matches: DataFrame) -> DataFrame:
+    """Every image once: image_id, n_queries, the best query with its votes, and the ids of all queries that match it."""
+    found = matches.groupBy(F.col("image_id").alias("of_image")).agg(F.count(F.lit(1)).alias("n_queries"), F.max(F.struct("votes", -F.col("query_id"))).alias("best"), F.array_sort(F.collect_list("query_id")).alias("query_ids"))
+    joined = images.select("image_id").join(found, F.col("image_id") == F.col("of_image"), "left")
+    return joined.select("image_id", F.coalesce("n_queries", F.lit(0)).alias("n_queries"), (-F.col("best.col2")).alias("best_query"), F.col("best.votes").alias("votes"), F.coalesce("query_ids", F.array().cast("array<long>")).alias("query_ids"))
+
+
 def op2_image_copies(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Edited copies of the images of every 50th embedding, searched among the images of all embeddings."""
+    """Edited copies of the images of every 50th embedding, searched among the images of all embeddings; a row for each image."""
     images = table(spark, sf_dir, "embeddings").select(F.col("vec_id").alias("image_id"), F.col("embedding").alias("image"))
     everything = materialise(describe(images, wave_image), "image-corners")
     queries = materialise(describe(images.filter("image_id % 50 = 0"), _wave_copy), "image-queries")
-    return search(queries, everything)
+    return by_image(images, search(queries, everything))
