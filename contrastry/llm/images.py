@@ -11,8 +11,9 @@ are handed to every task, which looks its own images up and emits only matches.
 shuffled, so a group with a third of all images is like any other rows.
 
 Defined results: a null or empty image has no corners and no match; images smaller than the patch
-have none either; identical images match; ties of votes go to the smallest shift; repeated rows give
-repeated matches; empty tables give no rows; only the id and image columns are read.
+have none either; identical images match; ties of votes go to the smallest shift; each row of an id
+that is repeated is judged alone, and the best of them is the id's one match; empty tables give no
+rows; only the id and image columns are read.
 """
 
 from __future__ import annotations
@@ -25,11 +26,12 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import materialise, ship, table
+from .common import materialise, ship, small_batches, table
 
 TESTS, TURNS, REACH, TABLES = 256, 16, 9, 8
 SCALES = (1, 2)
-CORNERS = "image_id long, scale int, y int, x int, descriptor binary"
+#: One row for each image that has corners: whatever cuts rows into batches or files keeps an image whole.
+CORNERS = "image_id long, scale array<int>, y array<int>, x array<int>, descriptors binary"
 MATCHES = "query_id long, image_id long, votes int, scale_query int, scale_image int, shift_y int, shift_x int"
 
 
@@ -94,15 +96,17 @@ def _describe(decode: Callable[[object], np.ndarray | None]):
                 rows = []
                 for image_id, raw in zip(batch["image_id"].iloc[a : a + 200], batch["image"].iloc[a : a + 200]):
                     image = decode(raw) if raw is not None else None
-                    if image is not None and not pd.isna(image_id):
-                        rows += [(int(image_id), *c) for c in corners(image)]
-                yield pd.DataFrame(rows, columns=["image_id", "scale", "y", "x", "descriptor"])
+                    found = corners(image) if image is not None and not pd.isna(image_id) else []
+                    if found:
+                        scale, y, x, bits = zip(*found)
+                        rows.append((int(image_id), list(scale), list(y), list(x), b"".join(bits)))
+                yield pd.DataFrame(rows, columns=["image_id", "scale", "y", "x", "descriptors"])
 
     return run
 
 
 def describe(images: DataFrame, decode: Callable[[object], np.ndarray | None]) -> DataFrame:
-    """All corners with descriptors of images (image_id, image); decode makes a grey array of an image value."""
+    """A row with all corners and descriptors for each image of (image_id, image) that has any; decode makes a grey array of an image value."""
     ship(images.sparkSession)
     return images.select("image_id", "image").mapInPandas(_describe(decode), CORNERS)
 
@@ -155,46 +159,64 @@ def consensus(query: np.ndarray, image: np.ndarray, shifts: np.ndarray, toleranc
     return [(q, i, r[0], sq, si, r[2] * tolerance, r[3] * tolerance) for (q, i), (r, sq, si) in best.items()]
 
 
-def _look_up(tables: HammingTables, most_bits: int, min_votes: int, tolerance: int):
+def _stretches(sizes: np.ndarray, most: int = 2000) -> Iterator[tuple[int, int]]:
+    """Ranges of rows with about so many corners together; a larger image is a range of its own."""
+    first, held = 0, 0
+    for i, n in enumerate(sizes.tolist()):
+        if held and held + n > most:
+            yield first, i
+            first, held = i, 0
+        held += n
+    if held:
+        yield first, len(sizes)
+
+
+def _look_up(ids: np.ndarray, tables: HammingTables, most_bits: int, min_votes: int, tolerance: int):
+    """ids: the image_id of each query row of the tables, which hold the row's number in its place."""
+
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
             out = []
-            for a in range(0, len(batch), 2000):
-                part = batch.iloc[a : a + 2000]
-                bits = np.frombuffer(b"".join(part["descriptor"]), dtype=np.uint8).reshape(len(part), -1)
+            image_ids = batch["image_id"].to_numpy("int64")
+            for a, b in _stretches(batch["y"].map(len).to_numpy("int64")):
+                part = batch.iloc[a:b]
+                row = np.repeat(np.arange(a, b), part["y"].map(len))
+                bits = np.frombuffer(b"".join(part["descriptors"]), dtype=np.uint8).reshape(len(row), -1)
                 mine, other = tables.near(bits, most_bits)
-                ids, scale, y, x = (part[c].to_numpy("int64")[mine] for c in ("image_id", "scale", "y", "x"))
+                scale, y, x = (np.concatenate(part[c].to_list()).astype(np.int64)[mine] for c in ("scale", "y", "x"))
                 shifts = np.column_stack([tables.y[other] - y, tables.x[other] - x])
-                out += consensus(np.column_stack([tables.ids[other], tables.scale[other]]), np.column_stack([ids, scale]), shifts, tolerance)
-            yield pd.DataFrame([r for r in out if r[2] >= min_votes], columns=["query_id", "image_id", "votes", "scale_query", "scale_image", "shift_y", "shift_x"])
+                found = consensus(np.column_stack([tables.ids[other], tables.scale[other]]), np.column_stack([row[mine], scale]), shifts, tolerance)
+                out += [(int(ids[q]), int(image_ids[i]), *rest) for q, i, *rest in found if rest[0] >= min_votes]
+            yield pd.DataFrame(out, columns=["query_id", "image_id", "votes", "scale_query", "scale_image", "shift_y", "shift_x"])
 
     return run
 
 
 def search(queries: DataFrame, everything: DataFrame, block: int = 60_000, most_bits: int = 24, min_votes: int = 8, tolerance: int = 4) -> DataFrame:
-    """Matches of query images among all images, both as corners; the queries go in blocks of so many corners."""
-    spark, out, held = everything.sparkSession, [], []
-    # An image's corners must meet in one task and batch of rows: they are rows of one input row, in order.
-    whole = everything
+    """Matches of query images among all images, both as rows of corners; the queries go in blocks of about so many corners."""
+    spark, out, ids, held = everything.sparkSession, [], [], []
 
     def flush() -> None:
         if held:
-            out.append(materialise(whole.mapInPandas(_look_up(HammingTables(held), most_bits, min_votes, tolerance), MATCHES), "image-matches"))
+            with small_batches(spark, 2000):
+                out.append(materialise(everything.mapInPandas(_look_up(np.array(ids), HammingTables(held), most_bits, min_votes, tolerance), MATCHES), "image-matches"))
+            ids.clear()
             held.clear()
 
-    last = None
-    for r in queries.orderBy("image_id", "scale", "y", "x").toLocalIterator():
-        if len(held) >= block and r.image_id != last:
+    for r in queries.orderBy("image_id").toLocalIterator():
+        if len(held) >= block:
             flush()
-        held.append((r.image_id, r.scale, r.y, r.x, r.descriptor))
-        last = r.image_id
+        bits = bytes(r.descriptors)
+        size = len(bits) // len(r.y)
+        held += [(len(ids), *place, bits[k * size : (k + 1) * size]) for k, place in enumerate(zip(r.scale, r.y, r.x))]
+        ids.append(r.image_id)
     flush()
     if not out:
         return spark.createDataFrame([], MATCHES)
     found = out[0]
     for more in out[1:]:
         found = found.unionByName(more)
-    # A batch may cut an image in two: its matches are reduced to the best.
+    # Repeated rows of one id were judged each alone.
     best = found.groupBy("query_id", "image_id").agg(F.max(F.struct("votes", "scale_query", "scale_image", "shift_y", "shift_x")).alias("b"))
     return best.select("query_id", "image_id", "b.*")
 

@@ -79,6 +79,27 @@ def test_image_copies(spark):
     assert images.search(queries.limit(0), everything).count() == 0
 
 
+def test_votes_do_not_depend_on_batches_or_on_the_number_of_corners(spark):
+    """A large image has more corners than a slice had; small batches cut between images only."""
+    r = np.random.default_rng(5)
+    big = r.integers(0, 256, (500, 500), dtype=np.uint8)
+    decode = lambda raw: np.frombuffer(bytes(raw), dtype=np.uint8).reshape(500, 500)
+    table = spark.createDataFrame([(i, np.roll(big, i, axis=0).tobytes()) for i in range(3)], "image_id long, image binary").coalesce(1)
+    n = sum(c[0] == 1 for c in images.corners(big))
+    assert n > 2000
+    everything = images.describe(table, decode)
+    queries = images.describe(table.filter("image_id = 0"), decode)
+    whole = {x.image_id: x.votes for x in images.search(queries, everything).collect()}
+    assert set(whole) == {0, 1, 2} and whole[0] >= n
+    before = spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch")
+    try:
+        spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "7")
+        small = {x.image_id: x.votes for x in images.search(queries, everything.repartition(3), block=300).collect()}
+    finally:
+        spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", before)
+    assert small == whole
+
+
 def test_hamming_tables_find_all_within_seven_bits():
     r = np.random.default_rng(3)
     rows = [(i, 1, 0, 0, r.integers(0, 256, 32, dtype=np.uint8).tobytes()) for i in range(200)]
