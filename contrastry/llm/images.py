@@ -3,17 +3,20 @@
 Corners are found at several scales (Harris response, local maxima), each gets an orientation from
 its patch's intensity centroid, and a descriptor of 256 comparisons of smoothed pixels along a pattern
 turned by that orientation. Descriptors are cut into eight 32-bit keys: two that differ in at most
-seven bits share a key (Hamming tables). Descriptors that share a key and are close enough vote for
-the shift between the images; enough votes for one shift at one pair of scales are a match.
+seven bits share a key (Hamming tables). Descriptors that share a key and are close enough are a pair
+of corners; its orientations and scales, with its places, propose a rotation, a scale ratio and a
+shift from the image to the query. Each proposal is fitted by least squares to the pairs near it, of
+all scales together, and so many corners as then agree within the tolerance are its votes; enough
+votes are a match. The area of agreement lies around the fit, so there are no cell edges.
 
 A search takes a stated query set against all rows, in blocks of bounded size: the tables of a block
 are handed to every task, which looks its own images up and emits only matches. No pairs are
 shuffled, so a group with a third of all images is like any other rows.
 
 Defined results: a null or empty image has no corners and no match; images smaller than the patch
-have none either; identical images match; ties of votes go to the smallest shift; each row of an id
-that is repeated is judged alone, and the best of them is the id's one match; empty tables give no
-rows; only the id and image columns are read.
+have none either; identical images match; of equal votes the first proposal in the order of corners
+counts; each row of an id that is repeated is judged alone, and the best of them is the id's one
+match; empty tables give no rows; only the id and image columns are read.
 """
 
 from __future__ import annotations
@@ -28,11 +31,13 @@ from pyspark.sql import functions as F
 
 from .common import materialise, ship, small_batches, table
 
-TESTS, TURNS, REACH, TABLES = 256, 16, 9, 8
+TESTS, TURNS, REACH, TABLES = 256, 64, 9, 8
 SCALES = (1, 2)
+#: Steps of a third of an octave for queries: with SCALES, a copy of 0.4 to 2 times the size has a pair of scales that fits.
+QUERY_SCALES = (0.8, 1, 1.25, 1.6, 2)
 #: One row for each image that has corners: whatever cuts rows into batches or files keeps an image whole.
-CORNERS = "image_id long, scale array<int>, y array<int>, x array<int>, descriptors binary"
-MATCHES = "query_id long, image_id long, votes int, scale_query int, scale_image int, shift_y int, shift_x int"
+CORNERS = "image_id long, scale array<float>, y array<float>, x array<float>, angle array<float>, descriptors binary"
+MATCHES = "query_id long, image_id long, votes int, rotation double, ratio double, shift_y double, shift_x double"
 
 
 def _pattern() -> tuple[np.ndarray, np.ndarray]:
@@ -54,15 +59,29 @@ def _box(a: np.ndarray, r: int) -> np.ndarray:
 _ROWS, _COLUMNS = _pattern()
 
 
-def corners(image: np.ndarray, scales: tuple[int, ...] = SCALES, quality: float = 0.02) -> list[tuple[int, int, int, bytes]]:
-    """scale, row, column (in pixels of the full image) and descriptor of the corners of a grey image."""
+def _shrunk(image: np.ndarray, scale: float) -> np.ndarray:
+    """The image at 1 / scale of its size: means of squares for whole scales, else by linear interpolation."""
+    h, w = int(image.shape[0] / scale), int(image.shape[1] / scale)
+    if scale == int(scale):
+        k = int(scale)
+        return image[: h * k, : w * k].astype(float).reshape(h, k, w, k).mean(axis=(1, 3))
+    a = image.astype(float)
+    for axis, n in enumerate((h, w)):
+        at = np.clip((np.arange(n) + 0.5) * scale - 0.5, 0, a.shape[axis] - 1)
+        low = np.minimum(at.astype(int), max(a.shape[axis] - 2, 0))
+        part = (at - low).reshape((-1, 1) if axis == 0 else (1, -1))
+        a = np.take(a, low, axis) * (1 - part) + np.take(a, np.minimum(low + 1, a.shape[axis] - 1), axis) * part
+    return a
+
+
+def corners(image: np.ndarray, scales: tuple[float, ...] = SCALES, quality: float = 0.02) -> list[tuple[float, float, float, float, bytes]]:
+    """scale, row, column (in pixels of the full image), orientation and descriptor of the corners of a grey image."""
     out = []
     for scale in scales:
-        h, w = image.shape[0] // scale, image.shape[1] // scale
+        h, w = int(image.shape[0] / scale), int(image.shape[1] / scale)
         if min(h, w) <= 2 * REACH + 2:
             continue
-        a = image[: h * scale, : w * scale].astype(float).reshape(h, scale, w, scale).mean(axis=(1, 3))
-        smooth = _box(a, 1)
+        smooth = _box(_shrunk(image, scale), 1)
         gy, gx = np.gradient(smooth)
         yy, xx, xy = _box(gy * gy, 2), _box(gx * gx, 2), _box(gx * gy, 2)
         response = yy * xx - xy * xy - 0.05 * (yy + xx) ** 2
@@ -85,37 +104,39 @@ def corners(image: np.ndarray, scales: tuple[int, ...] = SCALES, quality: float
         turn = np.rint(angle / (2 * np.pi) * TURNS).astype(int) % TURNS
         values = smooth[np.clip(ys[:, None, None] + _ROWS[turn], 0, h - 1), np.clip(xs[:, None, None] + _COLUMNS[turn], 0, w - 1)]
         bits = np.packbits(values[..., 0] < values[..., 1], axis=1)
-        out += [(scale, int(y) * scale, int(x) * scale, b.tobytes()) for y, x, b in zip(ys, xs, bits)]
+        places = ((np.column_stack([ys, xs]) + 0.5) * scale - 0.5).tolist()
+        out += [(float(scale), y, x, t, b.tobytes()) for (y, x), t, b in zip(places, angle.tolist(), bits)]
     return out
 
 
-def _describe(decode: Callable[[object], np.ndarray | None]):
+def _describe(decode: Callable[[object], np.ndarray | None], scales: tuple[float, ...]):
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
             for a in range(0, len(batch), 200):
                 rows = []
                 for image_id, raw in zip(batch["image_id"].iloc[a : a + 200], batch["image"].iloc[a : a + 200]):
                     image = decode(raw) if raw is not None else None
-                    found = corners(image) if image is not None and not pd.isna(image_id) else []
+                    found = corners(image, scales) if image is not None and not pd.isna(image_id) else []
                     if found:
-                        scale, y, x, bits = zip(*found)
-                        rows.append((int(image_id), list(scale), list(y), list(x), b"".join(bits)))
-                yield pd.DataFrame(rows, columns=["image_id", "scale", "y", "x", "descriptors"])
+                        *places, bits = zip(*found)
+                        rows.append((int(image_id), *map(list, places), b"".join(bits)))
+                yield pd.DataFrame(rows, columns=["image_id", "scale", "y", "x", "angle", "descriptors"])
 
     return run
 
 
-def describe(images: DataFrame, decode: Callable[[object], np.ndarray | None]) -> DataFrame:
+def describe(images: DataFrame, decode: Callable[[object], np.ndarray | None], scales: tuple[float, ...] = SCALES) -> DataFrame:
     """A row with all corners and descriptors for each image of (image_id, image) that has any; decode makes a grey array of an image value."""
     ship(images.sparkSession)
-    return images.select("image_id", "image").mapInPandas(_describe(decode), CORNERS)
+    return images.select("image_id", "image").mapInPandas(_describe(decode, scales), CORNERS)
 
 
 class HammingTables:
-    """Eight sorted key tables over the descriptors of a block of queries."""
+    """Eight sorted key tables over the descriptors of a block of queries; rows are id, scale, y, x, descriptor and orientation."""
 
-    def __init__(self, rows: list[tuple[int, int, int, int, bytes]]):
-        self.ids, self.scale, self.y, self.x = (np.array([r[i] for r in rows], dtype=np.int64) for i in range(4))
+    def __init__(self, rows: list[tuple]):
+        self.ids = np.array([r[0] for r in rows], dtype=np.int64)
+        self.place = np.array([(*r[1:4], *r[5:]) for r in rows], dtype=float)
         self.bits = np.frombuffer(b"".join(bytes(r[4]) for r in rows), dtype=np.uint8).reshape(len(rows), -1)
         keys = np.ascontiguousarray(self.bits).view("<u4")
         self.order = [np.argsort(keys[:, t], kind="stable") for t in range(TABLES)]
@@ -146,17 +167,69 @@ class HammingTables:
         return mine[good] + first, other[good]
 
 
-def consensus(query: np.ndarray, image: np.ndarray, shifts: np.ndarray, tolerance: int) -> list[tuple]:
-    """For each (query, image, scales) the best shift cell and its votes; columns of query and image rows: id, scale."""
-    cells = np.floor_divide(shifts + tolerance // 2, tolerance)
-    rows = np.column_stack([query, image, cells])
-    groups, votes = np.unique(rows, axis=0, return_counts=True)
-    best: dict[tuple, tuple] = {}
-    for (q, sq, i, si, cy, cx), n in zip(groups.tolist(), votes.tolist()):
-        rank = (n, -abs(cy) - abs(cx), cy, cx)
-        if (q, i) not in best or rank > best[q, i][0]:
-            best[q, i] = (rank, sq, si)
-    return [(q, i, r[0], sq, si, r[2] * tolerance, r[3] * tolerance) for (q, i), (r, sq, si) in best.items()]
+def _between(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """Angles between two directions, 0 to pi."""
+    return np.abs((a - b + np.pi) % (2 * np.pi) - np.pi)
+
+
+def _distinct(inside: np.ndarray, which: np.ndarray) -> np.ndarray:
+    """For each row of inside, how many different values of which it marks."""
+    order = np.argsort(which, kind="stable")
+    starts = np.flatnonzero(np.diff(which[order], prepend=-1))
+    return np.logical_or.reduceat(inside[:, order], starts, axis=1).sum(axis=1)
+
+
+def similarity(query: np.ndarray, image: np.ndarray, of_query: np.ndarray, of_image: np.ndarray, min_votes: int, tolerance: float, step: int = 32) -> tuple | None:
+    """votes, rotation, ratio and shift (y, x) of the similarity transform that most pairs of corners agree on, or None.
+
+    query and image hold scale, y, x and orientation for each pair, of_query and of_image the numbers of their corners. A corner votes once.
+    """
+    to, at = query[:, 2] + 1j * query[:, 1], image[:, 2] + 1j * image[:, 1]
+    turn, ratio = query[:, 3] - image[:, 3], query[:, 0] / image[:, 0]
+    radius = tolerance / 2 * np.maximum(1, query[:, 0])
+    best, open_ = None, np.ones(len(to), dtype=bool)
+    while open_.any():
+        base = np.flatnonzero(open_)[:step]
+        open_[base] = False
+        a = ratio[base] * np.exp(1j * turn[base])
+        b = to[base] - a * at[base]
+        # What a single pair proposes is rough: far pairs may deviate more, until fits have made it exact.
+        for times, slope in ((2, 0.3), (2, 0.1), (1.5, 0), (1, 0), (1, 0)):
+            near = radius * times + slope * np.abs(to - to[base][:, None])
+            inside = np.abs(to - a[:, None] * at - b[:, None]) <= near
+            inside &= (_between(np.angle(a)[:, None], turn) <= 0.5) & (np.abs(np.log(np.maximum(np.abs(a), 1e-9)[:, None] / ratio)) <= 0.45)
+            n = inside.sum(axis=1)
+            keep = n >= min_votes
+            if not keep.any():
+                break
+            base, inside, n = base[keep], inside[keep], n[keep]
+            w = inside.astype(float)
+            mean_at, mean_to = w @ at / n, w @ to / n
+            spread = w @ np.abs(at) ** 2 / n - np.abs(mean_at) ** 2
+            a = (w @ (to * at.conj()) / n - mean_to * mean_at.conj()) / np.maximum(spread, 1e-9)
+            b = mean_to - a * mean_at
+        if not keep.any():
+            continue
+        # inside belongs to the fit before the last: it is what has been counted.
+        votes = np.minimum(_distinct(inside, of_query), _distinct(inside, of_image))
+        k = int(votes.argmax())
+        if votes[k] >= min_votes and (best is None or votes[k] > best[0]):
+            best = (int(votes[k]), float(np.angle(a[k])), float(np.abs(a[k])), float(b[k].imag), float(b[k].real))
+            # A larger agreement has a pair outside this one, which proposes it.
+            open_ &= ~inside[k]
+    return best
+
+
+def consensus(pairs: np.ndarray, query: np.ndarray, image: np.ndarray, corner: np.ndarray, min_votes: int, tolerance: float) -> list[tuple]:
+    """query row, image row and best transform of those with enough votes; pairs: query row and image row, corner: the numbers of the two corners."""
+    order = np.lexsort((pairs[:, 0], pairs[:, 1]))
+    pairs, query, image, corner = pairs[order], query[order], image[order], corner[order]
+    starts = np.flatnonzero((np.diff(pairs, axis=0, prepend=-1) != 0).any(axis=1))
+    out = []
+    for a, b in zip(starts.tolist(), [*starts[1:].tolist(), len(pairs)]):
+        if b - a >= min_votes and (found := similarity(query[a:b], image[a:b], corner[a:b, 0], corner[a:b, 1], min_votes, tolerance)):
+            out.append((*pairs[a].tolist(), *found))
+    return out
 
 
 def _stretches(sizes: np.ndarray, most: int = 2000) -> Iterator[tuple[int, int]]:
@@ -183,11 +256,11 @@ def _look_up(ids: np.ndarray, tables: HammingTables, most_bits: int, min_votes:
                 row = np.repeat(np.arange(a, b), part["y"].map(len))
                 bits = np.frombuffer(b"".join(part["descriptors"]), dtype=np.uint8).reshape(len(row), -1)
                 mine, other = tables.near(bits, most_bits)
-                scale, y, x = (np.concatenate(part[c].to_list()).astype(np.int64)[mine] for c in ("scale", "y", "x"))
-                shifts = np.column_stack([tables.y[other] - y, tables.x[other] - x])
-                found = consensus(np.column_stack([tables.ids[other], tables.scale[other]]), np.column_stack([row[mine], scale]), shifts, tolerance)
-                out += [(int(ids[q]), int(image_ids[i]), *rest) for q, i, *rest in found if rest[0] >= min_votes]
-            yield pd.DataFrame(out, columns=["query_id", "image_id", "votes", "scale_query", "scale_image", "shift_y", "shift_x"])
+                place = np.column_stack([np.concatenate(part[c].to_list()) for c in ("scale", "y", "x", "angle")]).astype(float)
+                pairs, corner = np.column_stack([tables.ids[other], row[mine]]), np.column_stack([other, mine])
+                found = consensus(pairs, tables.place[other], place[mine], corner, min_votes, tolerance)
+                out += [(int(ids[q]), int(image_ids[i]), *rest) for q, i, *rest in found]
+            yield pd.DataFrame(out, columns=["query_id", "image_id", "votes", "rotation", "ratio", "shift_y", "shift_x"])
 
     return run
 
@@ -208,7 +281,7 @@ def search(queries: DataFrame, everything: DataFrame, block: int = 60_000, most_
             flush()
         bits = bytes(r.descriptors)
         size = len(bits) // len(r.y)
-        held += [(len(ids), *place, bits[k * size : (k + 1) * size]) for k, place in enumerate(zip(r.scale, r.y, r.x))]
+        held += [(len(ids), scale, y, x, bits[k * size : (k + 1) * size], angle) for k, (scale, y, x, angle) in enumerate(zip(r.scale, r.y, r.x, r.angle))]
         ids.append(r.image_id)
     flush()
     if not out:
@@ -217,7 +290,7 @@ def search(queries: DataFrame, everything: DataFrame, block: int = 60_000, most_
     for more in out[1:]:
         found = found.unionByName(more)
     # Repeated rows of one id were judged each alone.
-    best = found.groupBy("query_id", "image_id").agg(F.max(F.struct("votes", "scale_query", "scale_image", "shift_y", "shift_x")).alias("b"))
+    best = found.groupBy("query_id", "image_id").agg(F.max(F.struct("votes", "rotation", "ratio", "shift_y", "shift_x")).alias("b"))
     return best.select("query_id", "image_id", "b.*")
 
 
@@ -264,5 +337,5 @@ def op2_image_copies(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Edited copies of the images of every 50th embedding, searched among the images of all embeddings; a row for each image."""
     images = table(spark, sf_dir, "embeddings").select(F.col("vec_id").alias("image_id"), F.col("embedding").alias("image"))
     everything = materialise(describe(images, wave_image), "image-corners")
-    queries = materialise(describe(images.filter("image_id % 50 = 0"), _wave_copy), "image-queries")
+    queries = materialise(describe(images.filter("image_id % 50 = 0"), _wave_copy, QUERY_SCALES), "image-queries")
     return by_image(images, search(queries, everything))

@@ -79,6 +79,32 @@ def test_image_copies(spark):
     assert images.search(queries.limit(0), everything).count() == 0
 
 
+def test_turned_and_resized_copies(spark):
+    def turned(image, degrees, ratio):
+        """The image turned and resized about its middle, grey outside."""
+        h, w = image.shape
+        c, s = np.cos(np.deg2rad(degrees)), np.sin(np.deg2rad(degrees))
+        height, width = round((abs(h * c) + abs(w * s)) * ratio), round((abs(h * s) + abs(w * c)) * ratio)
+        y, x = np.mgrid[0:height, 0:width]
+        y, x = (y - (height - 1) / 2) / ratio, (x - (width - 1) / 2) / ratio
+        y, x = c * y + s * x + (h - 1) / 2, c * x - s * y + (w - 1) / 2
+        inside = (y >= 0) & (y <= h - 1) & (x >= 0) & (x <= w - 1)
+        y, x = np.clip(y, 0, h - 1.001), np.clip(x, 0, w - 1.001)
+        i, j = y.astype(int), x.astype(int)
+        v = sum(image[i + a, j + b] * np.abs(1 - a - y + i) * np.abs(1 - b - x + j) for a in (0, 1) for b in (0, 1))
+        return np.where(inside, v, 128).astype(np.uint8)
+
+    rows = [(i, picture(i).tobytes()) for i in range(30)]
+    table = spark.createDataFrame(rows, "image_id long, image binary")
+    decode = lambda raw: np.frombuffer(bytes(raw), dtype=np.uint8).reshape(96, 96)
+    everything = images.describe(table, decode).cache()
+    for degrees, ratio in ((90, 1), (30, 1), (0, 0.8), (0, 1.25), (0, 2), (20, 1.1)):
+        queries = images.describe(table, lambda raw, d=degrees, f=ratio: turned(decode(raw), d, f), images.QUERY_SCALES)
+        found = images.search(queries, everything).collect()
+        right = [x for x in found if x.query_id == x.image_id and abs(x.ratio - ratio) < 0.05 and abs(np.exp(1j * x.rotation) - np.exp(-1j * np.deg2rad(degrees))) < 0.05]
+        assert len(right) >= 27 and len(found) - len(right) <= 1, (degrees, ratio, len(right), len(found))
+
+
 def test_votes_do_not_depend_on_batches_or_on_the_number_of_corners(spark):
     """A large image has more corners than a slice had; small batches cut between images only."""
     r = np.random.default_rng(5)
