@@ -14,7 +14,11 @@ first compared with one hub (the node in the most and largest buckets, so the le
 of near copies), which connects most of a group in linear work. Then nodes of such a bucket that are
 still in different components are compared in blocks of bounded size whose intersections are one
 product of incidence matrices, from which a spanning forest of the links is kept. No pair that could
-connect two components is left out.
+connect two components is left out, so the components are exact.
+
+Every link lies inside a component. All links are then found by comparing the nodes of each component
+with each other, once for each pair, in products of blocks of bounded size: as pairs (links), or as the
+number of links of each node, which grows with the nodes and not with the pairs (classes).
 
 Defined results: words are runs of anything but blank and tab to carriage return, A-Z lower-cased;
 with fewer words than the width the whole sequence is one shingle; null or wordless texts have the
@@ -34,7 +38,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import materialise, ship, table, text_or_empty
+from .common import materialise, ship, small_batches, table, text_or_empty
 from .graph import components
 from .hashing import chunks, mix64, shingle_sets
 
@@ -175,16 +179,42 @@ def _unpacked(cell) -> tuple[np.ndarray, np.ndarray, list[np.ndarray]]:
     return rows.field("node").to_numpy(), rows.field("label").to_numpy(), [np.frombuffer(t.as_buffer(), U) for t in rows.field("tokens")]
 
 
-def forest(x: tuple, y: tuple, percent: int) -> tuple[list[int], list[int]]:
-    """Links between the nodes of two blocks that join different components: a spanning forest of all."""
-    (ids_x, labels_x, sets_x), (ids_y, labels_y, sets_y) = x, y
+def _alike_pairs(sets_x: list[np.ndarray], sets_y: list[np.ndarray], percent: int) -> np.ndarray:
+    """Which sets of one block reach the similarity with which of the other, as a matrix."""
     tokens = np.unique(np.concatenate([*sets_x, *sets_y]))
     sizes_x, sizes_y = np.array([len(s) for s in sets_x]), np.array([len(s) for s in sets_y])
-    both = np.zeros((len(ids_x), len(ids_y)))
+    both = np.zeros((len(sets_x), len(sets_y)))
     for start in range(0, len(tokens), 8192):
         window = tokens[start : start + 8192]
-        both += _incidence(sets_x, window) @ _incidence(sets_y, window).T
-    good = (100 * both >= percent * (sizes_x[:, None] + sizes_y[None, :] - both)) & (labels_x[:, None] != labels_y[None, :])
+        left = _incidence(sets_x, window)
+        both += left @ (left if sets_x is sets_y else _incidence(sets_y, window)).T
+    return 100 * both >= percent * (sizes_x[:, None] + sizes_y[None, :] - both)
+
+
+def _inside_links(percent: int, as_pairs: bool):
+    """Of rows with nodes_a and nodes_b (null: the same block), all links as a and b, or as node and number of links."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            made = [(np.zeros(0, np.int64), np.zeros(0, np.int64))]
+            for r in range(batch.num_rows):
+                ids_x, _, sets_x = _unpacked(batch.column(0)[r])
+                one = not batch.column(1)[r].is_valid
+                ids_y, _, sets_y = (ids_x, None, sets_x) if one else _unpacked(batch.column(1)[r])
+                good = _alike_pairs(sets_x, sets_y, percent)
+                i, j = np.nonzero(np.triu(good, 1) if one else good)
+                a, b = ids_x[i], ids_y[j]
+                made.append((np.minimum(a, b), np.maximum(a, b)) if as_pairs else np.unique(np.concatenate([a, b]), return_counts=True))
+            first, second = (np.concatenate(x).astype(np.int64) for x in zip(*made))
+            yield pa.RecordBatch.from_arrays([pa.array(first, pa.int64()), pa.array(second, pa.int64())], names=["a", "b"] if as_pairs else ["node", "links"])
+
+    return run
+
+
+def forest(x: tuple, y: tuple, percent: int) -> tuple[list[int], list[int]]:
+    """Links between the nodes of two blocks that join different components: a spanning forest of all."""
+    (ids_x, labels_x, sets_x), (ids_y, labels_y, sets_y) = x, y
+    good = _alike_pairs(sets_x, sets_y, percent) & (labels_x[:, None] != labels_y[None, :])
     parent: dict[int, int] = {}
 
     def root(v: int) -> int:
@@ -220,9 +250,10 @@ class NgramJoin:
     def __init__(self, docs: DataFrame, width: int = 4, percent: int = 85):
         self.spark, self.docs, self.width, self.percent = docs.sparkSession, docs, width, percent
         ship(self.spark)
-        steps = self.spark.sparkContext.broadcast(rarity_steps(docs, width))
         rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_or_empty().alias("text"))
-        self.rows = materialise(rows.mapInPandas(_signatures(width, percent, steps), "doc_id long, n long, node long, prefix array<long>"), "join-signatures")
+        with small_batches(self.spark):
+            steps = self.spark.sparkContext.broadcast(rarity_steps(docs, width))
+            self.rows = materialise(rows.mapInPandas(_signatures(width, percent, steps), "doc_id long, n long, node long, prefix array<long>"), "join-signatures")
         steps.unpersist()
 
     def shared(self) -> DataFrame:
@@ -256,7 +287,8 @@ class NgramJoin:
 
     def verified(self, pairs: DataFrame, sets: DataFrame) -> DataFrame:
         sides = pairs.join(sets.select(F.col("node").alias("a"), F.col("tokens").alias("tokens_a")), "a").join(sets.select(F.col("node").alias("b"), F.col("tokens").alias("tokens_b")), "b")
-        return materialise(sides.mapInPandas(_verify(self.percent), "a long, b long"), "join-links")
+        with small_batches(self.spark):
+            return materialise(sides.mapInPandas(_verify(self.percent), "a long, b long"), "join-links")
 
     def sets(self, nodes: DataFrame) -> DataFrame:
         """Whole sets of the given nodes, from one document of each."""
@@ -265,10 +297,11 @@ class NgramJoin:
         rows = self.docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_or_empty().alias("text"))
         # eqNullSafe: a row without doc_id can stand for a node, too
         found = rows.join(some, rows.doc_id.eqNullSafe(some.doc_id), "left_semi").mapInPandas(_sets(self.width), "node long, tokens binary")
-        return materialise(found.dropDuplicates(["node"]), "join-sets")
+        with small_batches(self.spark):
+            return materialise(found.dropDuplicates(["node"]), "join-sets")
 
-    def links(self) -> DataFrame:
-        """a and b: links that connect every pair of alike nodes, directly or by way of others."""
+    def connecting(self) -> tuple[DataFrame, DataFrame]:
+        """a and b: links that connect every pair of alike nodes, directly or by way of others; and the sets of all nodes that may have links."""
         shared = self.shared()
         pairs = materialise(self.small_pairs(shared).unionByName(self.hub_pairs(shared)).distinct(), "join-pairs")
         large = materialise(shared.filter(F.col("m") > SMALL_BUCKET).select("token", "node"), "join-large")
@@ -276,11 +309,11 @@ class NgramJoin:
         sets = self.sets(nodes)
         found = self.verified(pairs, sets)
         if large.isEmpty():
-            return found
+            return found, sets
         tagged = large.join(components(found), "node", "left").withColumn("label", F.coalesce("label", "node"))
         apart = tagged.groupBy("token").agg(F.min("label").alias("l"), F.max("label").alias("h")).filter("l < h").select("token")
         tagged = materialise(tagged.join(apart, "token", "left_semi"), "join-apart")
-        return found.unionByName(self.blocks_apart(tagged, sets))
+        return found.unionByName(self.blocks_apart(tagged, sets)), sets
 
     def blocks_apart(self, tagged: DataFrame, sets: DataFrame) -> DataFrame:
         """Links between components within large buckets; blocks of one component are not compared with each other."""
@@ -296,19 +329,54 @@ class NgramJoin:
         x, y = (full.select("token", *[F.col(c).alias(f"{c}_{s}") for c in ("one", "block", "nodes")]) for s in "ab")
         order = F.struct(F.coalesce("one_a", F.lit(0)), "block_a") <= F.struct(F.coalesce("one_b", F.lit(0)), "block_b")
         both = x.join(y, "token").filter(order & ~F.coalesce(F.col("one_a") == F.col("one_b"), F.lit(False)))
-        return materialise(both.select("nodes_a", "nodes_b").mapInArrow(_block_links(self.percent), "a long, b long"), "join-links")
+        with small_batches(self.spark, 64):
+            return materialise(both.select("nodes_a", "nodes_b").mapInArrow(_block_links(self.percent), "a long, b long"), "join-links")
+
+    def inside(self, labels: DataFrame, sets: DataFrame, as_pairs: bool) -> DataFrame:
+        """All links (a, b), each once, or the number of links of each node (node, links), in parts to be added up; labels: node and label of the components."""
+        names = "a long, b long" if as_pairs else "node long, links long"
+        sized = labels.join(labels.groupBy("label").agg(F.count(F.lit(1)).alias("k")), "label").filter("k > 1")
+        members = sized.withColumn("blocks", F.ceil(F.col("k") / BLOCK_NODES)).join(sets, "node")
+        kept = F.collect_list(F.struct("node", "label", "tokens")).alias("nodes")
+        empty = F.lit(None).cast("array<struct<node:long,label:long,tokens:binary>>").alias("nodes_b")
+        whole = members.filter("blocks = 1").groupBy("label").agg(kept).select(F.col("nodes").alias("nodes_a"), empty)
+        cut = members.filter("blocks > 1").withColumn("block", F.pmod(F.xxhash64("node"), "blocks"))
+        cut = materialise(cut.groupBy("label", "block").agg(kept), "join-inside")
+        # Pairs of blocks, not blocks, are dealt out: a large component is work for many tasks.
+        x, y = (cut.select("label", F.col("block").alias(f"block_{s}")) for s in "ab")
+        pairs = x.join(y, "label").filter("block_a < block_b")
+        left, right = (cut.select("label", F.col("block").alias(f"block_{s}"), F.col("nodes").alias(f"nodes_{s}")) for s in "ab")
+        across = pairs.join(left, ["label", "block_a"]).join(right, ["label", "block_b"]).select("nodes_a", "nodes_b")
+        own = cut.select(F.col("nodes").alias("nodes_a"), empty)
+        with small_batches(self.spark, 64):
+            parts = [materialise(p.mapInArrow(_inside_links(self.percent, as_pairs), names), "join-inside-links") for p in (whole, own, across)]
+        return parts[0].unionByName(parts[1]).unionByName(parts[2])
 
-    def classes(self) -> DataFrame:
-        """doc_id, n_shingles and component_id of every row."""
-        labels = components(self.links())
+    def links(self) -> DataFrame:
+        """a and b: every link between different nodes, once."""
+        found, sets = self.connecting()
+        return self.inside(materialise(components(found), "join-labels"), sets, True)
+
+    def memberships(self) -> DataFrame:
+        """doc_id and node of every row that has a shingle: the documents that a link's nodes stand for."""
+        return self.rows.filter("n > 0").select("doc_id", "node")
+
+    def classes(self, counted: bool = True) -> DataFrame:
+        """doc_id, n_shingles, component_id and, if counted, the number of links of the row's node to other nodes and of all links of its component, for every row."""
+        found, sets = self.connecting()
+        labels = materialise(components(found), "join-labels")
+        counts = self.inside(labels, sets, False).groupBy("node").agg(F.sum("links").alias("n_links")) if counted else labels.select("node", F.lit(0).cast("long").alias("n_links"))
         nodes = self.rows.filter("n > 0").groupBy("node").agg(F.min("doc_id").alias("first_doc"))
         nodes = nodes.join(labels, "node", "left").withColumn("label", F.coalesce("label", "node"))
-        ids = nodes.groupBy("label").agg(F.min("first_doc").alias("component_id"))
-        of_node = materialise(nodes.join(ids, "label").select("node", "component_id"), "join-components")
-        full = self.rows.filter("n > 0").select("doc_id", "n", "node").join(of_node, "node").select("doc_id", F.col("n").alias("n_shingles"), "component_id")
-        return full.unionByName(self.rows.filter("n = 0").select("doc_id", F.col("n").alias("n_shingles"), F.col("doc_id").alias("component_id")))
+        nodes = nodes.join(counts, "node", "left").withColumn("n_links", F.coalesce("n_links", F.lit(0)))
+        ids = nodes.groupBy("label").agg(F.min("first_doc").alias("component_id"), (F.sum("n_links") / 2).cast("long").alias("component_links"))
+        of_node = materialise(nodes.join(ids, "label").select("node", "component_id", "n_links", "component_links"), "join-components")
+        full = self.rows.filter("n > 0").select("doc_id", "n", "node").join(of_node, "node").select("doc_id", F.col("n").alias("n_shingles"), "component_id", "n_links", "component_links")
+        none = F.lit(0).cast("long")
+        every = full.unionByName(self.rows.filter("n = 0").select("doc_id", F.col("n").alias("n_shingles"), F.col("doc_id").alias("component_id"), none.alias("n_links"), none.alias("component_links")))
+        return every if counted else every.drop("n_links", "component_links")
 
 
 def op7_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Components of all documents linked by a Jaccard similarity of 0.85 over four-word shingles."""
+    """Components of all documents linked by a Jaccard similarity of 0.85 over four-word shingles, with their numbers of links."""
     return NgramJoin(table(spark, sf_dir, "documents")).classes()

@@ -28,7 +28,7 @@ def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """The document with the smallest id of each component, and of repeated rows of it one."""
-    classes = ngram_join.NgramJoin(docs, width=5, percent=80).classes()
+    classes = ngram_join.NgramJoin(docs, width=5, percent=80).classes(counted=False)
     first = classes.filter(F.col("doc_id") == F.col("component_id")).select("doc_id").distinct()
     numbered = docs.filter("doc_id is null").unionByName(docs.join(first, "doc_id", "left_semi").dropDuplicates(["doc_id"]).select(docs.columns))
     return numbered.select(*COLUMNS)

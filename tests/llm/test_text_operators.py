@@ -231,6 +231,38 @@ def test_ngram_join_matches_brute_force(spark, odd, empty, monkeypatch):
     assert ngram_join.NgramJoin(empty).classes().count() == 0
 
 
+def test_ngram_join_loses_no_link(spark, monkeypatch):
+    """A hot group of near copies has more links than connect it; each is found once."""
+    r = random.Random(6)
+    base = [f"w{i}" for i in range(120)]
+    texts = []
+    for i in range(150):
+        w = list(base if i < 110 else [f"v{i % 4}x{k}" for k in range(60)])
+        for _ in range(r.randrange(0, 4)):
+            w[r.randrange(len(w))] = f"new{r.randrange(10**6)}"
+        texts.append(" ".join(w))
+    texts += [texts[0], texts[0].upper(), None, ""]
+    sets = [{tuple(w[k : k + 4]) for k in range(len(w) - 3)} for w in ((t or "").lower().split() for t in texts)]
+    alike = lambda x, y: bool(x and y) and x != y and 100 * len(x & y) >= 85 * len(x | y)
+    want = {(i, j) for i in range(len(texts)) for j in range(i) if alike(sets[i], sets[j])}
+    distinct = {frozenset(s) for s in sets}
+    degree = [sum(alike(s, t) for t in distinct) for s in sets]
+    docs = spark.createDataFrame([(i, t, None, None, None) for i, t in enumerate(texts)], DOCS).repartition(3)
+    for small, block in ((48, 128), (6, 16)):
+        monkeypatch.setattr(ngram_join, "SMALL_BUCKET", small)
+        monkeypatch.setattr(ngram_join, "BLOCK_NODES", block)
+        join = ngram_join.NgramJoin(docs)
+        pairs = [(x.a, x.b) for x in join.links().collect()]
+        docs_of = {}
+        for x in join.memberships().collect():
+            docs_of.setdefault(x.node, []).append(x.doc_id)
+        assert len(pairs) == len(set(pairs)) == sum(sum(alike(s, t) for t in distinct) for s in distinct) // 2
+        assert {(max(i, j), min(i, j)) for a, b in pairs for i in docs_of[a] for j in docs_of[b]} == want
+        got = {x.doc_id: x for x in join.classes().collect()}
+        assert [got[i].n_links for i in range(len(texts))] == degree
+        assert got[0].component_links == len([1 for a, b in pairs if got[docs_of[a][0]].component_id == 0])
+
+
 def test_shingle_hashes_stand_for_shingles():
     sets = list(shingle_sets([b"a b c d e", b"A b  c d e", b"", b"a b", b"b a"], 4))
     assert len(sets[0]) == 2 and (sets[0] == sets[1]).all() and len(sets[2]) == 0 and len(sets[3]) == 1 and sets[3][0] != sets[4][0]
