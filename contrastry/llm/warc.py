@@ -53,6 +53,11 @@ def reversed_host_key(url: str | None) -> str:
     return ",".join(reversed(host.split("."))) + port + ")" + (parts.path or "/").lower() + query.lower()
 
 
+def index_key(url: str | None) -> str:
+    """The key as it stands in the index, percent-quoted: the one form that is dealt, sorted, stored and looked up."""
+    return quote(reversed_host_key(url), safe=",):/?=&;+~.-_%", errors="surrogatepass")
+
+
 def _record_id(page_id: int | None) -> str:
     return f"<urn:uuid:{uuid.uuid5(uuid.NAMESPACE_OID, f'page {page_id}')}>"
 
@@ -113,7 +118,7 @@ def _writer(folder: str, roll_bytes: int, level: int):
                 packer = zlib.compressobj(level, zlib.DEFLATED, 31)
                 member = packer.compress(build_record(page_id, url, bytes(payload), bytes(sha1), refers_to, bool(is_revisit))) + packer.flush()
                 out.write(member)
-                entries.append((reversed_host_key(url), page_id, name, at, len(member)))
+                entries.append((index_key(url), page_id, name, at, len(member)))
                 at += len(member)
                 if at >= roll_bytes:
                     out.close()
@@ -147,7 +152,7 @@ def _block_writer(folder: str, lines_per_block: int):
 
         for batch in batches:
             for surt, page_id, file, offset, length in batch.itertuples(index=False, name=None):
-                held.append((quote(surt, safe=",):/?=&;+~.-_%"), "" if pd.isna(page_id) else int(page_id), file, offset, length))
+                held.append((surt, "" if pd.isna(page_id) else int(page_id), file, offset, length))
                 if len(held) == lines_per_block:
                     flush(held)
                     held = []
@@ -236,7 +241,7 @@ class Directory:
 
     def lookup(self, url: str) -> list[dict]:
         """Records captured from a URL: binary search, block ranges, record ranges; revisits get the payload of their response's digest only by refers_to."""
-        key = quote(reversed_host_key(url), safe=",):/?=&;+~.-_%")
+        key = index_key(url)
         store, root = pafs.FileSystem.from_uri(self.folder)
         at = max(0, bisect.bisect_left(self.firsts, key) - 1)
         found = []

@@ -44,6 +44,19 @@ def test_warc_round_trip(spark):
     assert {x.record_type for x in few} == {"response"}
 
 
+def test_every_archived_url_is_found(spark):
+    """Keys are sorted as they are stored, also where quoting changes their order."""
+    tails = ["a1", "a@1", "ab", "a|b", "z", "é", "a{x}", "a*b", "a b", "ü/ü", "日本", "a%40c", "~x", "Zz", "a'b", "a[1]"]
+    rows = [(i, f"http://h{i % 3}.example.com/{tail}{i // len(tails) or ''}", f"page {i}") for i, tail in enumerate(tails * 6)]
+    rows = [(i, f"http://one.example.com/{tail}{i // len(tails)}", f"page {i}") for i, tail in enumerate(tails * 6)] + [(1000 + i, url, html + "x") for i, url, html in rows]
+    for lines in (1, 3, 50):
+        directory = warc.write_archive(pages(spark, rows), lines_per_block=lines).open_directory()
+        assert sum(b[5] for b in directory.blocks) == len(rows)
+        for i, url, _ in rows:
+            same = sorted(j for j, other, _ in rows if warc.reversed_host_key(other) == warc.reversed_host_key(url))
+            assert sorted(int(r["x-page-id"]) for r in directory.lookup(url)) == same, url
+
+
 def test_url_lists(spark):
     entries = spark.createDataFrame([("bad.com", 5, "add"), ("bad.com", 10, "remove"), ("bad.com", 100, "add"), ("x.org", 3, "add"), ("x.org", 3, "remove"), (None, 1, "add"), ("y.z", None, "add"), ("w.v", 1, "drop")], "rule string, day int, action string")
     rows = [(1, "http://a.b.bad.com/x", 5), (2, "http://bad.com", 9), (3, "https://bad.com:80/", 10), (4, "http://u@bad.com/", 4000), (5, "http://notbad.com/", 7), (6, None, 7), (7, "nonsense", 7), (8, "http://x.org/", 4), (2, "http://bad.com", 9), (9, "http://bad.com/", None)]
