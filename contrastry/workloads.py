@@ -5,7 +5,7 @@ from __future__ import annotations
 from collections.abc import Callable
 from dataclasses import dataclass, replace
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .functions.metrics import diagnosis_cost, influence, intervention, mean_shift, odds_ratio, risk_ratio, support, background_lift
@@ -124,15 +124,31 @@ def _top_lines(spark, sf_dir):
     return rows.withColumn(SIDE, F.col("l_extendedprice") >= cut)
 
 
+#: A passage that counts as leaked: so many words in a row, or a whole item that is shorter.
+LEAK_WORDS = 8
+
+
+def _shingles(words: str, width) -> Column:
+    """Distinct runs of width words of an array column."""
+    starts = F.when(F.size(words) >= width, F.sequence(F.lit(1), F.size(words) - width + 1)).otherwise(F.array().cast("array<int>"))
+    return F.array_distinct(F.transform(starts, lambda i: F.array_join(F.slice(words, i, width), " ")))
+
+
+def leaked(docs: DataFrame, items: DataFrame) -> DataFrame:
+    """doc_id of the documents that hold a passage of any item, wherever it stands in either; case and spacing do not count."""
+    words = lambda df, *keep: df.select(*keep, F.filter(F.split(F.lower("text"), r"\s+"), lambda w: w != "").alias("words"))
+    wanted = words(items).filter(F.size("words") > 0).withColumn("width", F.least(F.size("words"), F.lit(LEAK_WORDS)))
+    wanted = wanted.select("width", F.explode(_shingles("words", F.col("width"))).alias("passage")).distinct()
+    widths = wanted.select("width").distinct()  # LEAK_WORDS rows at most
+    held = words(docs, "doc_id").join(F.broadcast(widths)).select("doc_id", "width", F.explode(_shingles("words", F.col("width"))).alias("passage"))
+    return held.join(wanted, ["width", "passage"], "left_semi").select("doc_id").distinct()
+
+
 def _bench_leak(spark, sf_dir):
-    """Documents that hold the first eight words of a benchmark item; items are few and fixed in number, so they are broadcast as a list."""
-    items = table(spark, sf_dir, "benchmark").select(F.array_join(F.slice(F.split("text", " "), 1, 8), " ").alias("head"))
+    """Documents that hold a passage of a benchmark item; all passages of all items are joined with those of whole documents."""
     docs = table(spark, sf_dir, "documents")
-    heads = [r.head for r in items.filter(F.length("head") > 20).distinct().limit(5001).collect()]
-    if len(heads) > 5000:
-        raise ValueError("more than 5000 benchmark items; join on shingles instead")
-    found = F.exists(F.array(*[F.lit(h) for h in sorted(heads)]), lambda h: F.contains(F.col("text"), h))
-    return docs.select("lang", "source", F.least(F.floor(F.col("n_chars") / 1000), F.lit(10)).alias("size_band"), found.alias(SIDE))
+    found = leaked(docs, table(spark, sf_dir, "benchmark")).withColumn("found", F.lit(True))
+    return docs.join(found, "doc_id", "left").select("lang", "source", F.least(F.floor(F.col("n_chars") / 1000), F.lit(10)).alias("size_band"), F.coalesce("found", F.lit(False)).alias(SIDE))
 
 
 RR = lambda x, s=0.01: (risk_ratio() >= x, support() >= s)

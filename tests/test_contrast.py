@@ -238,3 +238,16 @@ def test_entry_points(spark):
     names = e.queries()
     assert set(e.oracle_sql()) <= set(names)
     assert e.entry(spark).count() >= 0
+
+
+def test_leaks_anywhere_in_an_item(spark):
+    from contrastry.workloads import leaked
+
+    item = " ".join(f"Word{i}" for i in range(30))
+    items = spark.createDataFrame([(item,), ("tiny one",), ("",), (None,)], "text string")
+    w = item.split()
+    texts = {1: item, 2: "x " + " ".join(w[11:19]) + " y", 3: "x\n" + "  ".join(w[-8:]).upper(), 4: " ".join(w[:7]), 5: "a TINY  one b", 6: "tiny", 7: "", 8: None, 9: " ".join(w[11:18]) + " gap " + w[18]}
+    docs = spark.createDataFrame(list(texts.items()), "doc_id long, text string")
+    assert {r.doc_id for r in leaked(docs, items).collect()} == {1, 2, 3, 5}
+    many = spark.range(6000).selectExpr("concat_ws(' ', transform(sequence(1, 9), k -> concat('m', id, '_', k))) AS text")
+    assert leaked(spark.createDataFrame([(1, "z " + " ".join(f"m5999_{k}" for k in range(2, 10)))], "doc_id long, text string"), many).count() == 1
