@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from ..sources.shared import numbered, written
 from ..spec import AggView, ContrastSpec
 
 NULL_ITEM = "\x00null"
@@ -84,17 +85,44 @@ def alive(scored: DataFrame, spec: ContrastSpec) -> DataFrame:
     return scored.filter(F.col("viable") & ~F.col("passes")) if spec.minimal else scored.filter("viable")
 
 
-def dictionary(items: DataFrame) -> DataFrame:
-    """Codes 1, 2, ... of (col, value) in that order; the table holds only values that can still be extended."""
-    return items.select("col", "value", F.row_number().over(Window.orderBy("col", "value")).alias("code"))
-
-
-def to_codes(tagged: DataFrame, items: DataFrame, columns: list[int], spec: ContrastSpec, n_items: int) -> DataFrame:
-    """k<i>: code of each dimension's value or 0; rows that hold fewer than two items go; equal rows collapse."""
+def dictionary(items: DataFrame, local: bool) -> tuple[DataFrame, dict[int, int]]:
+    """Codes 1, 2, ... of (col, value), and the number of values by column; columns with few values first.
+
+    The table holds only values that can still be extended. local: it is a local relation, which is numbered on the driver.
+    """
+    spark = items.sparkSession
+    items = items.select("col", "value")
+    if not local:
+        items = written(items, "live-items")
+        sizes = {r["col"]: r["count"] for r in items.groupBy("col").count().collect()}  # a number a column
+        rank = {c: i for i, c in enumerate(by_cardinality(sizes))}
+        if not rank:
+            return items.withColumn("code", F.lit(0)), sizes
+        place = F.element_at(F.create_map(*[F.lit(x) for pair in rank.items() for x in pair]), F.col("col"))
+        return numbered(items.withColumn("place", place), [F.col("place"), F.col("value")], "code").drop("place"), sizes
+    rows = sorted((r["col"], r["value"]) for r in items.collect())
+    sizes = {}
+    for c, _ in rows:
+        sizes[c] = sizes.get(c, 0) + 1
+    rank = {c: i for i, c in enumerate(by_cardinality(sizes))}
+    rows.sort(key=lambda r: (rank[r[0]], r[1]))
+    return spark.createDataFrame([(c, v, i + 1) for i, (c, v) in enumerate(rows)], "col int, value string, code int"), sizes
+
+
+def by_cardinality(sizes: dict[int, int]) -> list[int]:
+    """Columns, those with few live values first: their codes change seldom along the rows."""
+    return sorted(sizes, key=lambda c: (sizes[c], c))
+
+
+def to_codes(tagged: DataFrame, items: DataFrame, columns: list[int], spec: ContrastSpec, sizes: dict[int, int]) -> DataFrame:
+    """k<i>: code of each dimension's value or 0; rows that hold fewer than two items go; equal rows collapse.
+
+    A column's part of the dictionary is broadcast up to broadcast_items values, else joined as Spark sees fit.
+    """
     rows = tagged
     for i in columns:
         side = items.filter(F.col("col") == i).select(F.col("value").alias(f"v{i}"), F.col("code").alias(f"k{i}"))
-        side = F.broadcast(side) if n_items <= spec.options.broadcast_items else side
+        side = F.broadcast(side) if sizes[i] <= spec.options.broadcast_items else side
         rows = rows.join(side, F.col(f"d{i}") == F.col(f"v{i}"), "left")
     codes = [F.coalesce(F.col(f"k{i}"), F.lit(0)).alias(f"k{i}") for i in columns]
     rows = rows.select(*codes, *weights(spec))

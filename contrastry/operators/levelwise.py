@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from bisect import bisect_left
 from itertools import combinations
 from math import prod
 
@@ -9,10 +10,10 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..plans import costmodel, rules
-from ..sources.shared import written
+from ..sources.shared import settled, written
 from ..spec import ContrastSpec
 from . import bitmaps, localprune
-from .encode import CODE_BITS, NULL_ITEM, alive, dictionary, evaluated, level_one, sums, to_codes, weights
+from .encode import CODE_BITS, NULL_ITEM, alive, by_cardinality, dictionary, evaluated, level_one, sums, to_codes, weights
 
 
 def packed(codes: list[Column]) -> Column:
@@ -76,29 +77,43 @@ def candidates(sets: DataFrame, n: int) -> DataFrame:
     return found
 
 
-def count_sets(encoded: DataFrame, subsets: list[tuple[int, ...]], columns: list[int], n: int, spec: ContrastSpec, n_items: int, wanted: DataFrame | None, totals: dict) -> DataFrame:
+def count_sets(encoded: DataFrame, subsets: list[tuple[int, ...]], columns: list[int], n: int, spec: ContrastSpec, n_items: int, wanted: DataFrame | None) -> DataFrame:
     """i0.., t<j>, c<j> of the item sets over column subsets; wanted: the candidates (None: all)."""
+    if spec.options.local_prune and spec.support > 0:
+        return localprune.merged(encoded, subsets, columns, n, spec, wanted)
     use_long = _keys(n, spec, n_items)
     rows = exploded(encoded, subsets, columns, spec, use_long)
     if wanted is not None:
         codes = [F.col(f"i{k}") for k in range(n)]
         keys = wanted.select((packed(codes) if use_long else F.array(*codes)).alias("key"))
         rows = rows.join(keys, "key", "left_semi")  # its size is known, so Spark broadcasts it when small
-    if spec.options.local_prune and spec.support > 0:
-        counted = localprune.merged(rows, spec, totals)
-    else:
-        counted = rows.groupBy("key").agg(*sums(spec))
+    counted = rows.groupBy("key").agg(*sums(spec))
     parts = unpacked(F.col("key"), n) if use_long else [F.element_at("key", k + 1).alias(f"i{k}") for k in range(n)]
     return counted.select(*parts, *weights(spec))
 
 
+def _wanted_subsets(wanted: DataFrame, number: int | None, subsets: list[tuple[int, ...]], n: int, sizes: dict[int, int], columns: list[int]) -> list[tuple[int, ...]]:
+    """The column subsets that candidates stand in; candidates that are not held on the driver may stand in all."""
+    if number is None:
+        return subsets
+    ends, total = [], 0
+    for c in columns:
+        total += sizes[c]
+        ends.append(total)
+    of = lambda code: columns[bisect_left(ends, code)]
+    there = {tuple(of(code) for code in row) for row in wanted.select(*[f"i{k}" for k in range(n)]).collect()}
+    return [s for s in subsets if s in there]
+
+
 def mine(tagged: DataFrame, spec: ContrastSpec, types: list, totals: dict | None = None, item_filter=None) -> DataFrame:
     """All explanations that the spec asks for, as dimensions, ord, mask, counts and scores.
 
     totals: global sums when they are not those of tagged; item_filter: which (col, value) may be items.
+    Results of a level are held on the driver up to driver_rows of the options, else written; of each level
+    only what passes or may still grow is kept.
     """
-    fixed = rules.bound_fds(spec)
-    first = written(level_one(tagged, spec), "level1")
+    fixed, most = rules.bound_fds(spec), spec.options.driver_rows
+    first, number = settled(level_one(tagged, spec), "level1", most)
     if totals is None:
         row = first.filter("col = -1").first()
         totals = row.asDict() if row else {}
@@ -106,28 +121,29 @@ def mine(tagged: DataFrame, spec: ContrastSpec, types: list, totals: dict | None
     if fixed.dropped:
         counts = counts.filter(~F.col("col").isin(sorted(fixed.dropped)))
     if item_filter is not None:
-        counts = item_filter(counts)
+        counts, number = settled(item_filter(counts), "level1", most)
     scored = evaluated(counts, spec, totals)
     results = [_results_one(scored.filter("passes"), spec)]
     if spec.max_order > 1:
         extend = alive(scored, spec) if spec.options.prune_items else (scored.filter("not passes") if spec.minimal else scored)
-        items = written(dictionary(extend), "items")
-        sizes = {r["col"]: r["count"] for r in items.groupBy("col").count().collect()}  # a number a column
-        columns, n_items = sorted(sizes), sum(sizes.values())
+        items, sizes = dictionary(extend, number is not None)
+        columns, n_items = by_cardinality(sizes), sum(sizes.values())
         if len(columns) > 1:
-            encoded = to_codes(tagged, items, columns, spec, n_items)
-            levels, sets = written(encoded, "encoded"), None
+            encoded = written(to_codes(tagged, items, columns, spec, sizes), "encoded")
+            sets = None
             for n in range(2, min(spec.max_order, len(columns)) + 1):
                 subsets = [s for s in combinations(columns, n) if fixed.allowed(s)]
-                if not subsets:
-                    break
                 wanted = None
                 if sets is not None and spec.options.prune_items:
-                    wanted = written(candidates(sets, n), "candidates")
-                    if wanted.isEmpty():
+                    wanted, number = settled(candidates(sets, n), "candidates", most)
+                    subsets = _wanted_subsets(wanted, number, subsets, n, sizes, columns)
+                    if number is None and wanted.isEmpty():
                         break
-                counted = _counted(levels, subsets, columns, n, spec, sizes, n_items, wanted, totals)
-                scored = written(evaluated(counted, spec, totals), f"level{n}")
+                if not subsets:
+                    break
+                counted = _counted(encoded, subsets, columns, n, spec, sizes, n_items, wanted)
+                kept = "passes or viable" if spec.options.prune_items else "passes"
+                scored, number = settled(evaluated(counted, spec, totals).filter(kept), f"level{n}", most)
                 results.append(_results_many(scored.filter("passes"), items, n, spec, n_items))
                 sets = alive(scored, spec) if spec.options.prune_items else None
                 if sets is not None and n < spec.max_order and sets.isEmpty():
@@ -137,18 +153,19 @@ def mine(tagged: DataFrame, spec: ContrastSpec, types: list, totals: dict | None
     return _decoded(results, spec, types)
 
 
-def _counted(encoded, subsets, columns, n, spec, sizes, n_items, wanted, totals) -> DataFrame:
+def _counted(encoded, subsets, columns, n, spec, sizes, n_items, wanted) -> DataFrame:
     """Column subsets go to bitmaps or to hash aggregation, as options say; the counts are united."""
     if spec.options.bitmap == "off" or not all(c.metric.bitmap_ok for c in spec.compare_by):
-        return count_sets(encoded, subsets, columns, n, spec, n_items, wanted, totals)
-    by_bitmap = [s for s in subsets if spec.options.bitmap == "all" or costmodel.choose(prod(sizes[c] for c in s), spec.options.bitmap_ratio)]
+        return count_sets(encoded, subsets, columns, n, spec, n_items, wanted)
+    ratio = costmodel.ratio_of(encoded.sparkSession, spec.options.bitmap_ratio) if spec.options.bitmap == "cost" else None
+    by_bitmap = [s for s in subsets if ratio is None or costmodel.choose(prod(sizes[c] for c in s), ratio)]
     rest = [s for s in subsets if s not in set(by_bitmap)]
     out = []
     if by_bitmap:
         counted = bitmaps.count_itemsets(encoded, by_bitmap, columns, n, spec)
         out.append(counted if wanted is None else counted.join(wanted, [f"i{k}" for k in range(n)], "left_semi"))
     if rest:
-        out.append(count_sets(encoded, rest, columns, n, spec, n_items, wanted, totals))
+        out.append(count_sets(encoded, rest, columns, n, spec, n_items, wanted))
     return out[0] if len(out) == 1 else out[0].unionByName(out[1])
 
 

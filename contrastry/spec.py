@@ -90,19 +90,22 @@ class PhysicalOptions:
 
     key: "packed" (three 21-bit codes in a long), "array" or "auto"; layout: "columnar" or "row";
     collapse: equal encoded rows become one weighted row; bitmap: "off", "all" or "cost" (when the
-    product of cardinalities is below bitmap_ratio); local_prune: two-pass prune before the merge;
-    prune_items: leave infrequent values without a code.
+    product of cardinalities is below bitmap_ratio; None: below the ratio measured on this machine); local_prune: two-pass prune before the merge;
+    prune_items: leave infrequent values without a code; broadcast_items: a column's dictionary is
+    broadcast up to so many values; sets_per_pass: column subsets exploded at once; driver_rows: level
+    results up to so many rows are held on the driver, larger ones written.
     """
 
     key: str = "auto"
     layout: str = "columnar"
     collapse: bool = True
     bitmap: str = "off"
-    bitmap_ratio: float = 256.0
+    bitmap_ratio: float | None = None
     local_prune: bool = False
     prune_items: bool = True
     broadcast_items: int = 200_000
     sets_per_pass: int = 2_000
+    driver_rows: int = 20_000
 
     @classmethod
     def plain(cls) -> "PhysicalOptions":
