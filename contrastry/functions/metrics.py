@@ -10,6 +10,7 @@ from pyspark.sql import Column
 from pyspark.sql import functions as F
 
 from ..spec import ROWS, Agg, AggView, Metric
+from .removable import Removable, count_, removable
 
 Views = dict[str, AggView]
 
@@ -93,32 +94,53 @@ def diagnosis_cost(alpha: float = 0.01) -> Metric:
     return Metric("diagnosis_cost", (ROWS,), h, sql)
 
 
-def influence(column: str | None = None, weight: float = 0.5, form: str = "as_defined") -> Metric:
-    """Effect on a removable sum (of a column, or the row count) of taking the rows away, per row, less that on the control.
+def _parts(column: str | None, kind: str) -> tuple[Removable, tuple[Agg, ...]]:
+    """A removable aggregate of a column (None: the number of rows) and the sums that make it up."""
+    if column is None:
+        return count_(), (ROWS,)
+    r = removable(kind)
+    return r, tuple(Agg(name, expr) for name, expr in r.summands(column).items())
 
-    form "as_defined" uses the value that is left, "delta" the value that goes.
+
+def _states(v: Views, aggs: tuple[Agg, ...], whole: str, taken: str) -> tuple[list[Column], list[Column]]:
+    return [getattr(v[a.name], whole) for a in aggs], [getattr(v[a.name], taken) for a in aggs]
+
+
+def _left_sql(r: Removable, aggs: tuple[Agg, ...], c, whole: str, taken: str) -> str:
+    return r.value_sql([f"({c(a.name, whole)} - {c(a.name, taken)})" for a in aggs])
+
+
+def influence(column: str | None = None, weight: float = 0.5, form: str = "as_defined", agg: str = "sum") -> Metric:
+    """Effect on a removable aggregate (sum, count, avg or var of a column, or the row count) of taking the rows away, per row, less that on the control.
+
+    form "as_defined" uses the value that is left, "delta" by how much the value falls.
     """
-    agg = ROWS if column is None else Agg(f"sum_{column}", f"coalesce(cast({column} as double), 0)")
+    r, aggs = _parts(column, agg)
+
+    def effect(v: Views, whole: str, taken: str) -> Column:
+        w, t = _states(v, aggs, whole, taken)
+        return r.left(w, t) if form == "as_defined" else r.of(w) - r.left(w, t)
+
+    def effect_sql(c, whole: str, taken: str) -> str:
+        left = _left_sql(r, aggs, c, whole, taken)
+        return left if form == "as_defined" else f"({r.value_sql([c(a.name, whole) for a in aggs])} - {left})"
 
     def h(v: Views) -> Column:
-        f, r = v[agg.name], v["rows"]
-        x, y = (f.gt - f.a, f.gc - f.b) if form == "as_defined" else (f.a, f.b)
-        return weight * divided(x, r.a) - (1 - weight) * divided(y, r.b)
+        return weight * divided(effect(v, "gt", "a"), v["rows"].a) - (1 - weight) * divided(effect(v, "gc", "b"), v["rows"].b)
 
     def sql(c) -> str:
-        x, y = (f"({c(agg.name, 'gt')} - {c(agg.name, 'a')})", f"({c(agg.name, 'gc')} - {c(agg.name, 'b')})") if form == "as_defined" else (c(agg.name, "a"), c(agg.name, "b"))
-        return f"{weight!r} * {divided_sql(x, c('rows', 'a'))} - {1 - weight!r} * {divided_sql(y, c('rows', 'b'))}"
+        return f"{weight!r} * {divided_sql(effect_sql(c, 'gt', 'a'), c('rows', 'a'))} - {1 - weight!r} * {divided_sql(effect_sql(c, 'gc', 'b'), c('rows', 'b'))}"
 
-    return Metric("influence", tuple(dict.fromkeys((ROWS, agg))), h, sql, bitmap_ok=column is None)
+    return Metric("influence", tuple(dict.fromkeys((ROWS, *aggs))), h, sql, bitmap_ok=column is None)
 
 
-def intervention(column: str | None = None) -> Metric:
-    """Ratio of a removable sum over test and control after the matching rows are taken away."""
-    agg = ROWS if column is None else Agg(f"sum_{column}", f"coalesce(cast({column} as double), 0)")
+def intervention(column: str | None = None, agg: str = "sum", control_agg: str | None = None) -> Metric:
+    """Ratio of a removable aggregate over test and control after the matching rows are taken away; control_agg: another one for the control."""
+    (r, aggs), (q, others) = _parts(column, agg), _parts(column, control_agg or agg)
     return Metric(
-        "intervention", tuple(dict.fromkeys((ROWS, agg))),
-        lambda v: divided(v[agg.name].gt - v[agg.name].a, v[agg.name].gc - v[agg.name].b),
-        lambda c: divided_sql(f"{c(agg.name, 'gt')} - {c(agg.name, 'a')}", f"{c(agg.name, 'gc')} - {c(agg.name, 'b')}"), bitmap_ok=column is None,
+        "intervention", tuple(dict.fromkeys((ROWS, *aggs, *others))),
+        lambda v: divided(r.left(*_states(v, aggs, "gt", "a")), q.left(*_states(v, others, "gc", "b"))),
+        lambda c: divided_sql(_left_sql(r, aggs, c, "gt", "a"), _left_sql(q, others, c, "gc", "b")), bitmap_ok=column is None,
     )
 
 
@@ -140,7 +162,13 @@ def background_z() -> Metric:
         spread = F.sqrt(p * (1 - p) * (divided(F.lit(1), r.gt) + divided(F.lit(1), r.gc)))
         return F.when(spread > 0, (divided(r.a, r.gt) - divided(r.b, r.gc)) / F.when(spread > 0, spread))
 
-    return Metric("background_z", (ROWS,), h)
+    def sql(c) -> str:
+        gt, a, gc, b = (c("rows", x) for x in ("gt", "a", "gc", "b"))
+        p = divided_sql(f"{a} + {b}", f"{gt} + {gc}")
+        spread = f"sqrt({p} * (1 - {p}) * ({divided_sql('1', gt)} + {divided_sql('1', gc)}))"
+        return f"(CASE WHEN {spread} > 0 THEN ({divided_sql(a, gt)} - {divided_sql(b, gc)}) / {spread} END)"
+
+    return Metric("background_z", (ROWS,), h, sql)
 
 
 def define_metric(name: str, aggs: tuple[Agg, ...], h, antimonotone: bool = False, sql=None) -> Metric:

@@ -65,6 +65,12 @@ def contrast(test: DataFrame, control: DataFrame, on: Sequence[str] | str, compa
     return contrast_by(sided, F.col(SIDE), on, compare_by, max_order, minimal, options, fds, null_policy, rank_by)
 
 
+def contrast_filters(df: DataFrame, test: Column, control: Column, on: Sequence[str] | str, compare_by: Sequence[Clause], max_order: int = 3, minimal: bool = True, **rest) -> DataFrame:
+    """Contrast of two filters of one relation in one scan; a row that satisfies both counts on both sides."""
+    sides = F.array_compact(F.array(F.when(test, F.lit(True)), F.when(control, F.lit(False))))
+    return contrast_by(df.withColumn(SIDE, F.explode(sides)), F.col(SIDE), on, compare_by, max_order, minimal, **rest)
+
+
 def contrast_periods(df: DataFrame, ts: str, test_range: tuple, control_range: tuple, on: Sequence[str] | str, compare_by: Sequence[Clause], **rest) -> DataFrame:
     """Contrast of two half-open time ranges of one relation, in one scan; the ranges may not overlap."""
     (a, b), (c, d) = test_range, control_range

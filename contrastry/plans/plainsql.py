@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from itertools import combinations
+from math import isfinite
 
 from ..spec import ContrastSpec
 from .rules import bound_fds
@@ -41,7 +42,7 @@ def to_plain_sql(spec: ContrastSpec, base: str, side: str = "is_test", digits: i
             raise ValueError(f"{clause.metric.name} has no SQL form")
         score = clause.metric.sql(column)
         scores.append(f"CAST({score} AS DOUBLE) AS m_{clause.metric.name}")
-        checks.append(f"m_{clause.metric.name} {clause.op} {clause.threshold!r}")
+        checks.append(f"m_{clause.metric.name} {clause.op} {clause.threshold!r}" if isfinite(clause.threshold) else f"m_{clause.metric.name} {clause.op} CAST('{clause.threshold}' AS DOUBLE)")
         if clause.metric.prune_sql is not None and spec.support > 0:
             scores.append(f"({clause.metric.prune_sql(column, spec.support)}) AS held_{clause.metric.name}")
             checks.append(f"held_{clause.metric.name}")
