@@ -27,7 +27,7 @@ def as_items(df: DataFrame, on: Sequence[str]) -> DataFrame:
 
 def apriori(df: DataFrame, on: Sequence[str], min_support: float, max_order: int = 3) -> DataFrame:
     """Textbook join and prune: items (sorted array) and freq. Candidates of a level come from a self-join of the one before."""
-    rows = written(as_items(df, on).withColumn("row", F.monotonically_increasing_id()), "apriori")
+    rows = written(as_items(df, on).select(F.array_sort("items").alias("items")).withColumn("row", F.monotonically_increasing_id()), "apriori")
     n = rows.count()
     level = written(rows.select(F.explode("items").alias("x")).groupBy("x").agg(F.count(F.lit(1)).alias("freq")).filter(F.col("freq") >= min_support * n).select(F.array("x").alias("items"), "freq"), "apriori-level")
     out = [level]
@@ -40,7 +40,12 @@ def apriori(df: DataFrame, on: Sequence[str], min_support: float, max_order: int
         held = written(held, "apriori-candidates")
         if held.isEmpty():
             break
-        hits = rows.join(F.broadcast(held) if held.count() < 100_000 else held, F.size(F.array_intersect("items", "cand")) == k)
+        # A row's sets of k items, each looked up among the candidates: an equi join.
+        subsets_of = rows.select("row", F.col("items").alias("rest"), F.array().cast("array<string>").alias("cand"))
+        for _ in range(k):
+            places = F.when(F.size("rest") > 0, F.sequence(F.lit(1), F.size("rest"))).otherwise(F.array().cast("array<int>"))
+            subsets_of = subsets_of.select("row", "cand", "rest", F.explode(places).alias("p")).select("row", F.concat("cand", F.slice("rest", F.col("p"), 1)).alias("cand"), F.slice("rest", F.col("p") + 1, F.size("rest")).alias("rest"))
+        hits = subsets_of.select("cand").join(held, "cand", "left_semi")
         level = written(hits.groupBy(F.col("cand").alias("items")).agg(F.count(F.lit(1)).alias("freq")).filter(F.col("freq") >= min_support * n), "apriori-level")
         out.append(level)
     found = out[0]

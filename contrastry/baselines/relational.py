@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 
 from ..operators.contrast import SIDE
 from ..operators.encode import evaluated, sums, tag, weights
+from ..sources.shared import written
 from ..spec import Clause, ContrastSpec
 
 
@@ -21,12 +22,25 @@ def _finish(cells: DataFrame, tagged: DataFrame, spec: ContrastSpec, types: list
     found = scored.select(*[F.col(f"d{i}").cast(types[i]).alias(c) for i, c in enumerate(spec.on)], order.alias("ord"), "mask", F.col("t0").alias("test_count"), F.col("c0").alias("control_count"), *[F.col(f"m_{c.metric.name}").cast("double").alias(c.metric.name) for c in spec.compare_by])
     if not spec.minimal:
         return found
-    small = found.select(F.col("mask").alias("q_mask"), F.col("ord").alias("q_ord"), *[F.col(c).alias(f"q_{c}") for c in spec.on])
-    inside = F.col("q_ord") < F.col("ord")
-    for i, c in enumerate(spec.on):
-        bit = F.shiftright("q_mask", i).bitwiseAND(F.lit(1)) == 0
-        inside = inside & (bit | (F.shiftright("mask", i).bitwiseAND(F.lit(1)) == 1) & F.col(f"q_{c}").eqNullSafe(F.col(c)))
-    return found.join(small, inside, "left_anti")
+    # Smaller passing sets are met by an equi anti join for each pair of column subsets of which both are among the results.
+    found = written(found, "baseline-passing")
+    masks = sorted((r.mask for r in found.select("mask").distinct().collect()), key=lambda m: (m.bit_count(), m))  # at most one for each column subset
+    parts = []
+    for mask in masks:
+        rows = found.filter(F.col("mask") == mask)
+        for less in masks:
+            if less != mask and less & mask == less:
+                cols = [c for i, c in enumerate(spec.on) if less >> i & 1]
+                side = found.filter(F.col("mask") == less).select(*[F.col(c).alias(f"q_{c}") for c in cols])
+                same = F.lit(True)
+                for c in cols:
+                    same = same & F.col(c).eqNullSafe(F.col(f"q_{c}"))
+                rows = rows.join(side, same, "left_anti")
+        parts.append(rows)
+    out = parts[0] if parts else found
+    for more in parts[1:]:
+        out = out.unionAll(more)
+    return out
 
 
 def _prepared(df: DataFrame, is_test: Column, on: Sequence[str], compare_by: Sequence[Clause], max_order: int, minimal: bool):
