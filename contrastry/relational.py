@@ -86,9 +86,9 @@ C, P = F.col, Window.partitionBy
 _cust = lambda s, d: customer(s, d).select("c_custkey", "c_nationkey", "c_mktsegment")
 _ord = lambda s, d: orders(s, d).select("o_orderkey", "o_custkey", "o_orderstatus")
 _on = lambda: C("o_custkey") == C("c_custkey")
-#: Customers without an order in the last key range, and orders of a third of customers: sides with and without partners.
-_few = lambda s, d: _ord(s, d).filter("o_custkey % 3 = 0")
-FEW = "(SELECT o_orderkey, o_custkey, o_orderstatus FROM orders WHERE o_custkey % 3 = 0)"
+#: Urgent pending orders and the customers of one segment: sides with rows that have no partner.
+_few = lambda s, d: orders(s, d).filter("o_orderstatus = 'P' and o_orderpriority = '1-URGENT'").select("o_orderkey", "o_custkey", "o_orderstatus")
+FEW = "(SELECT o_orderkey, o_custkey, o_orderstatus FROM orders WHERE o_orderstatus = 'P' AND o_orderpriority = '1-URGENT')"
 
 
 def _count_by(df: DataFrame, *keys: str) -> DataFrame:
@@ -112,7 +112,7 @@ REGISTERED: dict[str, tuple] = {
     "r_join_asof": (r_join_asof, "WITH v AS (SELECT * FROM events WHERE event_type = 'view') SELECT e.event_id, (SELECT v.event_id FROM v WHERE v.user_id = e.user_id AND (v.ts, v.event_id) < (e.ts, e.event_id) ORDER BY v.ts DESC, v.event_id DESC LIMIT 1) AS view_id FROM events e WHERE e.event_type = 'error'"),
     "r_join_interval": (r_join_interval, "SELECT x.event_id AS error_id, y.event_id AS purchase_id FROM events x JOIN events y ON x.user_id = y.user_id AND x.event_type = 'error' AND y.event_type = 'purchase' AND abs(epoch_us(x.ts) - epoch_us(y.ts)) <= 3600000000"),
     "r_join_left": (lambda s, d: _count_by(_cust(s, d).join(_few(s, d), _on(), "left").withColumn("has", C("o_orderkey").isNotNull()), "c_mktsegment", "has"), f"SELECT c_mktsegment, o_orderkey IS NOT NULL AS has, count(*) AS n FROM customer LEFT JOIN {FEW} ON o_custkey = c_custkey GROUP BY ALL"),
-    "r_join_full": (lambda s, d: _count_by(_cust(s, d).filter("c_custkey % 2 = 0").join(_few(s, d), _on(), "full_outer").select(C("c_custkey").isNull().alias("no_customer"), C("o_custkey").isNull().alias("no_order")), "no_customer", "no_order"), f"SELECT c_custkey IS NULL AS no_customer, o_custkey IS NULL AS no_order, count(*) AS n FROM (SELECT * FROM customer WHERE c_custkey % 2 = 0) FULL JOIN {FEW} ON o_custkey = c_custkey GROUP BY ALL"),
+    "r_join_full": (lambda s, d: _count_by(_cust(s, d).filter("c_mktsegment = 'BUILDING'").join(_few(s, d), _on(), "full_outer").select(C("c_custkey").isNull().alias("no_customer"), C("o_custkey").isNull().alias("no_order")), "no_customer", "no_order"), f"SELECT c_custkey IS NULL AS no_customer, o_custkey IS NULL AS no_order, count(*) AS n FROM (SELECT * FROM customer WHERE c_mktsegment = 'BUILDING') FULL JOIN {FEW} ON o_custkey = c_custkey GROUP BY ALL"),
     "r_join_semi": (lambda s, d: _cust(s, d).join(_few(s, d), _on(), "left_semi").select("c_custkey"), f"SELECT c_custkey FROM customer WHERE c_custkey IN (SELECT o_custkey FROM {FEW})"),
     "r_join_anti": (lambda s, d: _cust(s, d).join(_few(s, d), _on(), "left_anti").select("c_custkey"), f"SELECT c_custkey FROM customer WHERE c_custkey NOT IN (SELECT o_custkey FROM {FEW})"),
     "r_join_null_safe": (lambda s, d: _count_by(_cust(s, d).select(F.nullif(C("c_nationkey"), F.lit(3)).alias("k")).join(nation(s, d).select(F.nullif(C("n_nationkey"), F.lit(3)).alias("m"), "n_name"), C("k").eqNullSafe(C("m"))), "n_name"), "SELECT n_name, count(*) AS n FROM customer JOIN nation ON nullif(c_nationkey, 3) IS NOT DISTINCT FROM nullif(n_nationkey, 3) GROUP BY 1"),

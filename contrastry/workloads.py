@@ -154,6 +154,15 @@ def _bench_leak(spark, sf_dir):
 RR = lambda x, s=0.01: (risk_ratio() >= x, support() >= s)
 HOST_SQL = "coalesce(regexp_extract(url, '^https?://([^/?#]+)', 1), '')"
 
+_WORDS = "list_filter(string_split_regex(lower(text), '\\s+'), lambda w: w <> '')"
+_RUNS = "unnest(CASE WHEN len(words) >= width THEN list_transform(generate_series(1, len(words) - width + 1), lambda i: array_to_string(list_slice(words, i, i + width - 1), ' ')) END)"
+LEAK_SQL = f"""SELECT lang, source, CAST(least(floor(n_chars / 1000.0), 10) AS BIGINT) AS size_band, doc_id IN (
+  WITH items AS (SELECT {_WORDS} AS words FROM benchmark WHERE text IS NOT NULL),
+  sized AS (SELECT words, CAST(least(len(words), {LEAK_WORDS}) AS BIGINT) AS width FROM items WHERE len(words) > 0),
+  passages AS (SELECT DISTINCT width, {_RUNS} AS passage FROM sized),
+  held AS (SELECT doc_id, width, {_RUNS} AS passage FROM (SELECT doc_id, {_WORDS} AS words FROM documents WHERE text IS NOT NULL) CROSS JOIN (SELECT DISTINCT width FROM passages))
+  SELECT doc_id FROM held JOIN passages USING (width, passage)) AS is_test FROM documents"""
+
 WORKLOADS: dict[str, Workload] = {
     "w_error_events": Workload(_error_events, f"SELECT {EVENT_SQL}, event_type = 'error' AS is_test FROM events", (*EVENT_DIMS, "value_band"), RR(1.2)),
     "w_error_weeks": Workload(_error_weeks, f"SELECT {EVENT_SQL}, CASE WHEN ts >= TIMESTAMP '2024-01-15' AND ts < TIMESTAMP '2024-01-22' THEN TRUE WHEN ts >= TIMESTAMP '2024-01-08' AND ts < TIMESTAMP '2024-01-15' THEN FALSE END AS is_test FROM events WHERE event_type = 'error'", (*EVENT_DIMS, "value_band"), RR(1.2)),
@@ -187,7 +196,7 @@ WORKLOADS: dict[str, Workload] = {
         "SELECT label, embedding[1] > 0 AS first_up, embedding[2] > 0 AS second_up, embedding[3] > 0 AS is_test FROM embeddings", ("label", "first_up", "second_up"), RR(1.2, 0.02)),
     "w_bench_leak": Workload(
         _bench_leak,
-        "SELECT lang, source, CAST(least(floor(n_chars / 1000.0), 10) AS BIGINT) AS size_band, coalesce((SELECT bool_or(contains(text, head)) FROM (SELECT array_to_string(list_slice(string_split(text, ' '), 1, 8), ' ') AS head FROM benchmark) WHERE length(head) > 20), FALSE) AS is_test FROM documents",
+        LEAK_SQL,
         ("lang", "source", "size_band"), RR(1.5, 0.05)),
     # Metrics and variants of the operator on one relation each.
     "m_contrast_cost": Workload(lambda s, d: labelled(s, d).withColumn(SIDE, F.col("quality") == 0), f"{DOC_SQL}, quality = 0 AS is_test FROM documents JOIN labels USING (doc_id)", ("lang", "source", "size_band", "toxic"), (diagnosis_cost(0.01) <= 30.0, support() >= 0.02), minimal=False),

@@ -82,7 +82,7 @@ def test_orders(frame, order):
 
 @pytest.mark.parametrize(
     "options",
-    [PhysicalOptions.plain(), PhysicalOptions(key="packed"), PhysicalOptions(key="array"), PhysicalOptions(layout="row"), PhysicalOptions(bitmap="all", collapse=False), PhysicalOptions(bitmap="all"), PhysicalOptions(bitmap="cost", bitmap_ratio=12), PhysicalOptions(local_prune=True), PhysicalOptions(sets_per_pass=1, broadcast_items=0)],
+    [PhysicalOptions.plain(), PhysicalOptions(key="packed"), PhysicalOptions(key="array"), PhysicalOptions(layout="row"), PhysicalOptions(bitmap="all", collapse=False), PhysicalOptions(bitmap="all"), PhysicalOptions(bitmap="cost", bitmap_ratio=12), PhysicalOptions(local_prune=True), PhysicalOptions(local_prune=True, layout="row", driver_rows=0), PhysicalOptions(sets_per_pass=1, broadcast_items=0), PhysicalOptions(driver_rows=0)],
 )
 def test_options_agree(frame, options):
     assert as_dict(contrast_by(frame.repartition(5), F.col("bad"), ON, CLAUSES, options=options)) == brute(random_rows(), 1.4, 0.03)
@@ -169,7 +169,7 @@ def test_sql_surface(spark, frame):
     form = "CONTRAST(TEST (SELECT * FROM logs WHERE bad), CONTROL (SELECT * FROM logs WHERE NOT bad), ON (a, b, c), COMPARE (risk_ratio >= 1.4, support >= 0.03), MAX ORDER 2, MINIMAL OFF)"
     assert as_dict(contrast_sql(spark, form, "found")) == brute(random_rows(), 1.4, 0.03, 2, False)
     assert spark.table("found").count() == len(brute(random_rows(), 1.4, 0.03, 2, False))
-    assert parse(text.replace("CONTRAST", "ANTI DIFF"))["anti"]
+    assert parse(text.replace("CONTRAST", "ANTI CONTRAST"))["anti"]
     for wrong in ("SELECT * FROM (SELECT 1) ON a", text.replace("support", "unknown"), text + " MAX"):
         with pytest.raises(ValueError):
             parse(wrong)
@@ -214,6 +214,118 @@ def test_cover_is_complete_and_near_the_best(spark):
     assert sum(sets[k][1] for k in chosen) <= best * sum(1 / i for i in range(1, 4)) + 1e-9
 
 
+def test_cover_rounds_agree_wherever_they_run(spark):
+    r = random.Random(4)
+    rows = [(s, e, 1 + e % 3) for s in range(25) for e in range(40) if r.random() < 0.15]
+    members = spark.createDataFrame(rows, "set_id long, element long, weight long")
+    costs = spark.createDataFrame([(s, float(r.randrange(1, 6))) for s in range(25)], "set_id long, cost double")
+    run = lambda most: sorted(tuple(x) for x in cover.weighted_set_cover(members, costs, most).collect())
+    here = run(10_000)
+    assert run(0) == here
+    # One set after the other, by hand.
+    cost = {x.set_id: x.cost for x in costs.collect()}
+    left, want = set(e for _, e, _ in rows), set()
+    weight = {e: w for _, e, w in rows}
+    while left:
+        gain = {s: sum(weight[e] for t, e, _ in rows if t == s and e in left) for s in range(25)}
+        s = min((cost[s] / g, s) for s, g in gain.items() if g)[1]
+        want.add((s, gain[s]))
+        left -= {e for t, e, _ in rows if t == s}
+    assert {(s, g) for s, _, g in here} == want
+
+
+def test_pushdown_below_a_ratio_of_one(spark):
+    r = random.Random(9)
+    facts = spark.createDataFrame([(r.randrange(30), r.choice("pq"), r.random() < 0.5) for _ in range(600)], "k int, f string, bad boolean")
+    dim = spark.createDataFrame([(k, k % 7, f"g{k % 4}") for k in range(30)], "key int, a int, g string")
+    run = lambda way, ratio: sorted(str(x) for x in contrast_join(facts, F.col("bad"), [JoinDim(dim, "k", "key")], ["a", "g", "f"], [risk_ratio() >= ratio, support() >= 0.01], way, minimal=False, options=PhysicalOptions(broadcast_items=5), key_limit=10_000, v_fraction_limit=2.0).collect())
+    for ratio in (0.3, 1.0, 1.3):
+        want = run("join_first", ratio)
+        assert want and run("sound_pushdown", ratio) == run("adaptive", ratio) == run("aggregate_first", ratio) == want
+    with pytest.raises(ValueError):
+        contrast_join(facts.drop("k"), F.col("bad"), [JoinDim(dim, "k", "key")], ["a"], CLAUSES)
+
+
+def test_the_bound_on_a_cell_holds():
+    from contrastry.operators.join import share_bound
+
+    r = random.Random(2)
+    for _ in range(2000):
+        gt, gc = r.randrange(1, 200), r.randrange(1, 200)
+        a, b = r.randrange(0, gt), r.randrange(0, gc)
+        if a + b and gt - a:
+            ratio = (a / (a + b)) / ((gt - a) / (gt - a + gc - b))
+            if ratio >= 1:
+                assert a / (a + b) >= share_bound(ratio, gt / (gt + gc), (a + b) / (gt + gc)) - 1e-12
+
+
+def test_local_counts_exchange_nothing_and_segments_prune_soundly(spark):
+    from contrastry.operators import localprune
+
+    r = random.Random(6)
+    spec = ContrastSpec(("a", "b"), (support() >= 0.02,), 2, False, options=PhysicalOptions(local_prune=True))
+    pair = lambda: (1, 40) if r.random() < 0.2 else (r.randrange(1, 30), r.randrange(40, 70))
+    rows = [(*pair(), int(r.random() < 0.5)) for _ in range(3000)]
+    encoded = spark.createDataFrame([(a, b, t, 1 - t) for a, b, t in rows], "k0 int, k1 int, t0 long, c0 long").repartition(5)
+    local = localprune.local_counts(encoded.cache(), [(0, 1)], [0, 1], 2, spec, most=50)
+    plan = local._jdf.queryExecution().executedPlan().toString()
+    assert "Exchange" not in plan.split("InMemoryTableScan")[0]
+    counts = {}
+    for a, b, t in rows:
+        x = counts.setdefault((a, b), [0, 0])
+        x[1 - t] += 1
+    need = 0.02 * sum(t for *_, t in rows)
+    got = {(x.i0, x.i1): [x.t0, x.c0] for x in localprune.merged(encoded, [(0, 1)], [0, 1], 2, spec, None).collect()}
+    assert all(counts[k] == v for k, v in got.items()) and {k for k, v in counts.items() if v[0] >= need} <= set(got)
+    share = localprune.pruned_share(local, 2, spec).first()
+    assert 0 < share.merged <= share.entries
+
+
+def test_explain_and_antimonotone(spark, frame):
+    from contrastry.functions.metrics import influence, intervention
+    from contrastry.operators.explain import check_antimonotone, explain_influence, explain_intervention
+
+    top = explain_influence(frame, F.col("bad"), ["a", "c"], "v", "avg", 0.5, "delta", 0.01, 2, top=5).collect()
+    scores = [x.influence for x in top]
+    assert len(top) == 5 and scores == sorted(scores, reverse=True)
+    rows = random_rows()
+    mean = lambda xs: sum(xs) / len(xs)
+    for x in top:
+        hit = lambda r: all(r[i] == v for i, v in ((0, x.a), (2, x.c)) if v is not None)  # noqa: B023, E731
+        effect = lambda side: mean([r[3] for r in rows if r[4] == side]) - mean([r[3] for r in rows if r[4] == side and not hit(r)])  # noqa: B023, E731
+        n = lambda side: sum(r[4] == side and hit(r) for r in rows)  # noqa: B023, E731
+        assert x.influence == pytest.approx(0.5 * effect(True) / n(True) - 0.5 * effect(False) / n(False))
+    two = explain_intervention(frame.filter("bad"), frame.filter("not bad"), ["a"], "v", "sum", "v", "count", max_order=1).collect()
+    for x in two:
+        assert x.intervention == pytest.approx(sum(r[3] for r in rows if r[4] and r[0] != x.a) / sum(not r[4] and r[0] != x.a for r in rows))
+    assert check_antimonotone(support(), 0.05, frame, F.col("bad"), ON).isEmpty()
+    assert not check_antimonotone(risk_ratio(), 1.4, frame, F.col("bad"), ON).isEmpty()
+    assert influence("v", agg="var").aggs != intervention("v", "avg").aggs
+
+
+def test_one_scan_for_two_filters(spark, frame):
+    from contrastry.operators.contrast import contrast_filters
+    from contrastry.plans.sqlfront import one_source
+
+    both = frame.filter("c >= 2").select(*ON, F.lit(True).alias("t")).unionByName(frame.filter("a = 'x'").select(*ON, F.lit(False).alias("t")))
+    want = as_dict(contrast_by(both, F.col("t"), ["a", "b", "c"], CLAUSES, minimal=False))
+    assert as_dict(contrast_filters(frame, F.col("c") >= 2, F.col("a") == "x", ON, CLAUSES, minimal=False)) == want
+    assert one_source("SELECT * FROM t WHERE a", "select * from t where b") is None  # other letters: taken as two
+    assert one_source("SELECT * FROM t WHERE a > 1", "SELECT * FROM t WHERE b") == ("SELECT * FROM t", "a > 1", "b")
+    for other in ("SELECT * FROM u WHERE b", "SELECT * FROM t", "SELECT a, count(*) FROM t WHERE b GROUP BY a", "SELECT * FROM t WHERE a IN (SELECT b FROM c WHERE d)"):
+        assert one_source("SELECT * FROM t WHERE a", other) is None
+
+
+def test_wide_tables(spark):
+    """Many columns: dependencies and combinations are found without a column of the plan for each."""
+    r = random.Random(3)
+    wide = spark.createDataFrame([tuple([k % 5, k % 5 + 10] + [r.randrange(4) for _ in range(28)]) for k in range(120)], [f"c{i}" for i in range(30)])
+    found = {(f.lefts[0], f.right) for f in fd.discover(wide, wide.columns, at_once=50)}
+    assert found == {("c0", "c1"), ("c1", "c0")}
+    counts = {x.columns: (x.occurring, x.possible) for x in costmodel.combo_count(wide, wide.columns, 2).collect()}
+    assert len(counts) == 435 and counts["c0,c1"] == (5, 25) and counts["c2,c3"][0] == wide.select("c2", "c3").distinct().count()
+
+
 def test_itemsets(frame):
     from contrastry.baselines import engines
 
