@@ -1,24 +1,20 @@
-"""Shared helpers of the training-data operators: shared folder, materialised tables, shipping the package."""
+"""Shared helpers of the training-data operators: given tables, rows named by their places, batches for long texts."""
 
 from __future__ import annotations
 
-import atexit
-import os
-import shutil
-import tempfile
-import uuid
 from contextlib import contextmanager
-from urllib.parse import urlparse
 
+from pyspark.errors import AnalysisException
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..sources.shared import new_folder, ship, written
+
 #: Words are runs of anything but space and the ASCII controls tab to carriage return.
 WORD = r"[^\x20\x09-\x0D]+"
 
-_REPO = os.path.dirname(os.path.dirname(os.path.dirname(os.path.abspath(__file__))))
-_shipped: set[str] = set()
-_own_dir: dict[str, str] = {}
+work_dir, materialise = new_folder, written
+__all__ = ["WORD", "learnable", "materialise", "ship", "small_batches", "table", "text_mark", "text_or_empty", "with_places", "work_dir"]
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -26,53 +22,26 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share: spark.checkpoint.dir, or a temporary one in local mode only."""
-    set_dir = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
-    if set_dir:
-        return set_dir.rstrip("/")
-    app = spark.sparkContext.applicationId
-    if app not in _own_dir:
-        master = spark.sparkContext.master
-        if not master.startswith("local") or master.startswith("local-cluster"):
-            raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
-        path = tempfile.mkdtemp(prefix="contrastry-")
-        atexit.register(shutil.rmtree, path, ignore_errors=True)
-        _own_dir[app] = f"file://{path}"
-    return _own_dir[app]
-
-
-def work_dir(spark: SparkSession, label: str) -> str:
-    """A new folder name under the shared folder; it is removed when this process ends."""
-    path = f"{shared_dir(spark)}/contrastry/{label}-{uuid.uuid4().hex}"
-    parsed = urlparse(path)
-    if parsed.scheme in ("", "file"):
-        atexit.register(shutil.rmtree, parsed.path, ignore_errors=True)
-    return path
-
-
-def materialise(df: DataFrame, label: str) -> DataFrame:
-    """Write the rows once to the shared folder and read them back: lineage ends here and lost executors cost nothing."""
-    path = work_dir(df.sparkSession, label)
-    df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
-
-
-def ship(spark: SparkSession) -> None:
-    """Make this package importable in Python workers that do not start in the repository."""
-    app = spark.sparkContext.applicationId
-    on_path = os.environ.get("PYTHONPATH", "").split(os.pathsep)
-    if app in _shipped or _REPO in on_path or os.path.realpath(os.getcwd()) == os.path.realpath(_REPO):
-        return
-    base = os.path.join(tempfile.mkdtemp(), "contrastry_pkg")
-    spark.sparkContext.addPyFile(shutil.make_archive(base, "zip", _REPO, "contrastry"))
-    _shipped.add(app)
-
-
 def text_or_empty(name: str = "text") -> Column:
     return F.coalesce(F.col(name), F.lit(""))
 
 
+def text_mark(name: str = "text") -> Column:
+    """64 bits that tell texts of one doc_id apart; null is the empty text."""
+    return F.xxhash64(text_or_empty(name))
+
+
+def with_places(rows: DataFrame, label: str) -> DataFrame:
+    """rows with place_file and place_row, which name each row for good: its place in the Parquet file it is read from; rows of another origin are written first."""
+    place = [F.col("_metadata.file_name").alias("place_file"), F.col("_metadata.row_index").alias("place_row")]
+    if "_metadata" not in rows.columns:
+        try:
+            return rows.select("*", *place)
+        except AnalysisException:
+            pass  # not read from files
+    return materialise(rows.drop("_metadata"), label).select("*", *place)
+
+
 def learnable(doc_id: str = "doc_id") -> Column:
     """Whether a row may be learnt from: crc32 of the id as text, modulo 4, is not 2."""
     return F.coalesce(F.crc32(F.col(doc_id).cast("string")) % 4 != 2, F.lit(True))

@@ -9,18 +9,23 @@ shift from the image to the query. Each proposal is fitted by least squares to t
 all scales together, and so many corners as then agree within the tolerance are its votes; enough
 votes are a match. The area of agreement lies around the fit, so there are no cell edges.
 
-A search takes a stated query set against all rows, in blocks of bounded size: the tables of a block
-are handed to every task, which looks its own images up and emits only matches. No pairs are
-shuffled, so a group with a third of all images is like any other rows.
+Equal images are one class, and what is described, joined and returned are classes: a group of exact
+copies with a third of all rows is one image. A search joins the tables of the query images with those
+of all images on (table, key), both shuffled, so neither side is held anywhere and all images are read
+once, however many queries there are. Before that, a bit map of fixed size that all query keys are
+hashed into tells which rows of the images can have a partner; the others are never written. A pair of
+corners that shares several keys counts under the first. The pairs of one query and one image meet as
+one row of arrays and are voted on together, whatever the files and batches were.
 
 Defined results: a null or empty image has no corners and no match; images smaller than the patch
 have none either; identical images match; of equal votes the first proposal in the order of corners
-counts; each row of an id that is repeated is judged alone, and the best of them is the id's one
-match; empty tables give no rows; only the id and image columns are read.
+counts; rows without an id are not searched; repeated ids with one image are one row of their class, with
+several images the id is in several classes; empty tables give no rows; only the id and image columns are read.
 """
 
 from __future__ import annotations
 
+import zlib
 from collections.abc import Callable, Iterator
 from functools import lru_cache
 
@@ -30,6 +35,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import materialise, ship, small_batches, table
+from .graph import components
+from .hashing import mix64
 
 TESTS, TURNS, REACH, TABLES = 256, 64, 9, 8
 SCALES = (1, 2)
@@ -50,76 +57,91 @@ def _pattern() -> tuple[np.ndarray, np.ndarray]:
 
 
 def _box(a: np.ndarray, r: int) -> np.ndarray:
-    """Mean over a square of 2 r + 1 pixels, edges repeated."""
-    padded = np.pad(a, ((r + 1, r), (r + 1, r)), mode="edge").cumsum(0).cumsum(1)
-    n = 2 * r + 1
-    return (padded[n:, n:] - padded[:-n, n:] - padded[n:, :-n] + padded[:-n, :-n]) / n**2
+    """Mean over a square of 2 r + 1 pixels of each image of a stack, edges repeated."""
+    for axis in (1, 2):
+        n = a.shape[axis]
+        padded = np.pad(a, [(r, r) if k == axis else (0, 0) for k in range(3)], mode="edge")
+        a = sum((padded[:, i : i + n] if axis == 1 else padded[:, :, i : i + n] for i in range(1, 2 * r + 1)), padded[:, :n] if axis == 1 else padded[:, :, :n])
+    return a / np.float32((2 * r + 1) ** 2)
 
 
 _ROWS, _COLUMNS = _pattern()
 
 
-def _shrunk(image: np.ndarray, scale: float) -> np.ndarray:
-    """The image at 1 / scale of its size: means of squares for whole scales, else by linear interpolation."""
-    h, w = int(image.shape[0] / scale), int(image.shape[1] / scale)
+def _shrunk(stack: np.ndarray, scale: float) -> np.ndarray:
+    """The images at 1 / scale of their size: means of squares for whole scales, else by linear interpolation."""
+    n, h, w = len(stack), int(stack.shape[1] / scale), int(stack.shape[2] / scale)
     if scale == int(scale):
         k = int(scale)
-        return image[: h * k, : w * k].astype(float).reshape(h, k, w, k).mean(axis=(1, 3))
-    a = image.astype(float)
-    for axis, n in enumerate((h, w)):
-        at = np.clip((np.arange(n) + 0.5) * scale - 0.5, 0, a.shape[axis] - 1)
+        return stack[:, : h * k, : w * k].astype(np.float32).reshape(n, h, k, w, k).mean(axis=(2, 4))
+    a = stack.astype(np.float32)
+    for axis, size in ((1, h), (2, w)):
+        at = np.clip((np.arange(size) + 0.5) * scale - 0.5, 0, a.shape[axis] - 1)
         low = np.minimum(at.astype(int), max(a.shape[axis] - 2, 0))
-        part = (at - low).reshape((-1, 1) if axis == 0 else (1, -1))
+        part = (at - low).astype(np.float32).reshape((1, -1, 1) if axis == 1 else (1, 1, -1))
         a = np.take(a, low, axis) * (1 - part) + np.take(a, np.minimum(low + 1, a.shape[axis] - 1), axis) * part
     return a
 
 
-def corners(image: np.ndarray, scales: tuple[float, ...] = SCALES, quality: float = 0.02) -> list[tuple[float, float, float, float, bytes]]:
-    """scale, row, column (in pixels of the full image), orientation and descriptor of the corners of a grey image."""
-    out = []
+def stack_corners(stack: np.ndarray, scales: tuple[float, ...] = SCALES, quality: float = 0.02, at_once: int = 2000) -> tuple[np.ndarray, ...]:
+    """Of the corners of grey images of one size, in the order of images: image, scale, row, column (in pixels of the full image), orientation and descriptor."""
+    found = []
     for scale in scales:
-        h, w = int(image.shape[0] / scale), int(image.shape[1] / scale)
+        h, w = int(stack.shape[1] / scale), int(stack.shape[2] / scale)
         if min(h, w) <= 2 * REACH + 2:
             continue
-        smooth = _box(_shrunk(image, scale), 1)
-        gy, gx = np.gradient(smooth)
+        smooth = _box(_shrunk(stack, scale), 1)
+        gy, gx = np.gradient(smooth, axis=(1, 2))
         yy, xx, xy = _box(gy * gy, 2), _box(gx * gx, 2), _box(gx * gy, 2)
-        response = yy * xx - xy * xy - 0.05 * (yy + xx) ** 2
-        inner = response[REACH:-REACH, REACH:-REACH]
-        high = np.ones(inner.shape, dtype=bool)
+        response = yy * xx - xy * xy - np.float32(0.05) * (yy + xx) ** 2
+        inner = response[:, REACH:-REACH, REACH:-REACH]
+        high = inner > quality * np.maximum(response.max(axis=(1, 2)), 1e-9)[:, None, None]
         for dy in (-1, 0, 1):
             for dx in (-1, 0, 1):
                 if dy or dx:
-                    high &= inner > response[REACH + dy : h - REACH + dy, REACH + dx : w - REACH + dx]
-        high &= inner > quality * max(response.max(), 1e-9)
-        ys, xs = np.nonzero(high)
-        if not len(ys):
-            continue
+                    high &= inner > response[:, REACH + dy : h - REACH + dy, REACH + dx : w - REACH + dx]
+        of, ys, xs = np.nonzero(high)
         ys, xs = ys + REACH, xs + REACH
         reach = np.arange(-REACH, REACH + 1)
-        patch = smooth[ys[:, None, None] + reach[:, None], xs[:, None, None] + reach]
-        disc = reach[:, None] ** 2 + reach**2 <= REACH**2
-        patch = (patch - patch.mean(axis=(1, 2), keepdims=True)) * disc
-        angle = np.arctan2((patch * reach[:, None]).sum(axis=(1, 2)), (patch * reach).sum(axis=(1, 2)))
-        turn = np.rint(angle / (2 * np.pi) * TURNS).astype(int) % TURNS
-        values = smooth[np.clip(ys[:, None, None] + _ROWS[turn], 0, h - 1), np.clip(xs[:, None, None] + _COLUMNS[turn], 0, w - 1)]
-        bits = np.packbits(values[..., 0] < values[..., 1], axis=1)
-        places = ((np.column_stack([ys, xs]) + 0.5) * scale - 0.5).tolist()
-        out += [(float(scale), y, x, t, b.tobytes()) for (y, x), t, b in zip(places, angle.tolist(), bits)]
-    return out
+        disc = (reach[:, None] ** 2 + reach**2 <= REACH**2).astype(np.float32)
+        for a in range(0, len(of), at_once):
+            i, y, x = of[a : a + at_once], ys[a : a + at_once], xs[a : a + at_once]
+            patch = smooth[i[:, None, None], y[:, None, None] + reach[:, None], x[:, None, None] + reach]
+            patch = (patch - patch.mean(axis=(1, 2), keepdims=True)) * disc
+            angle = np.arctan2(patch.sum(axis=2) @ reach, patch.sum(axis=1) @ reach)
+            turn = np.rint(angle / (2 * np.pi) * TURNS).astype(int) % TURNS
+            row, column = np.clip(y[:, None, None] + _ROWS[turn], 0, h - 1), np.clip(x[:, None, None] + _COLUMNS[turn], 0, w - 1)
+            values = smooth[i[:, None, None], row, column]
+            found.append((i, np.full(len(i), scale, np.float32), (y + 0.5) * scale - 0.5, (x + 0.5) * scale - 0.5, angle, np.packbits(values[..., 0] < values[..., 1], axis=1)))
+    if not found:
+        return (np.zeros(0, np.int64), *[np.zeros(0, np.float32)] * 4, np.zeros((0, TESTS // 8), np.uint8))
+    parts = [np.concatenate(x) for x in zip(*found)]
+    order = np.argsort(parts[0], kind="stable")
+    return tuple(x[order] for x in parts)
+
+
+def corners(image: np.ndarray, scales: tuple[float, ...] = SCALES, quality: float = 0.02) -> list[tuple[float, float, float, float, bytes]]:
+    """scale, row, column (in pixels of the full image), orientation and descriptor of the corners of a grey image."""
+    _, *places, bits = stack_corners(image[None], scales, quality)
+    return [(*map(float, p), b.tobytes()) for *p, b in zip(*places, bits)]
 
 
 def _describe(decode: Callable[[object], np.ndarray | None], scales: tuple[float, ...]):
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
-            for a in range(0, len(batch), 200):
+            for a in range(0, len(batch), 100):
+                by_size: dict[tuple, list] = {}
+                for image_id, raw in zip(batch["image_id"].iloc[a : a + 100], batch["image"].iloc[a : a + 100]):
+                    image = decode(raw) if raw is not None and not pd.isna(image_id) else None
+                    if image is not None and image.size:
+                        by_size.setdefault(image.shape, []).append((int(image_id), image))
                 rows = []
-                for image_id, raw in zip(batch["image_id"].iloc[a : a + 200], batch["image"].iloc[a : a + 200]):
-                    image = decode(raw) if raw is not None else None
-                    found = corners(image, scales) if image is not None and not pd.isna(image_id) else []
-                    if found:
-                        *places, bits = zip(*found)
-                        rows.append((int(image_id), *map(list, places), b"".join(bits)))
+                for held in by_size.values():
+                    of, *places, bits = stack_corners(np.stack([x[1] for x in held]), scales)
+                    cuts = np.searchsorted(of, np.arange(len(held) + 1))
+                    for (image_id, _), lo, hi in zip(held, cuts[:-1].tolist(), cuts[1:].tolist()):
+                        if hi > lo:
+                            rows.append((image_id, *[p[lo:hi].astype(np.float32) for p in places], bits[lo:hi].tobytes()))
                 yield pd.DataFrame(rows, columns=["image_id", "scale", "y", "x", "angle", "descriptors"])
 
     return run
@@ -128,43 +150,102 @@ def _describe(decode: Callable[[object], np.ndarray | None], scales: tuple[float
 def describe(images: DataFrame, decode: Callable[[object], np.ndarray | None], scales: tuple[float, ...] = SCALES) -> DataFrame:
     """A row with all corners and descriptors for each image of (image_id, image) that has any; decode makes a grey array of an image value."""
     ship(images.sparkSession)
-    return images.select("image_id", "image").mapInPandas(_describe(decode, scales), CORNERS)
-
-
-class HammingTables:
-    """Eight sorted key tables over the descriptors of a block of queries; rows are id, scale, y, x, descriptor and orientation."""
-
-    def __init__(self, rows: list[tuple]):
-        self.ids = np.array([r[0] for r in rows], dtype=np.int64)
-        self.place = np.array([(*r[1:4], *r[5:]) for r in rows], dtype=float)
-        self.bits = np.frombuffer(b"".join(bytes(r[4]) for r in rows), dtype=np.uint8).reshape(len(rows), -1)
-        keys = np.ascontiguousarray(self.bits).view("<u4")
-        self.order = [np.argsort(keys[:, t], kind="stable") for t in range(TABLES)]
-        self.keys = [keys[o, t] for t, o in enumerate(self.order)]
-
-    def near(self, bits: np.ndarray, most: int, step: int = 500_000) -> tuple[np.ndarray, np.ndarray]:
-        """Pairs (row of bits, row of the tables) that share a key and differ in at most so many bits, once each; rows go in steps of about so many key hits."""
-        keys = np.ascontiguousarray(bits).view("<u4")
-        hits = sum((np.searchsorted(k, keys[:, t], "right") - np.searchsorted(k, keys[:, t], "left") for t, k in enumerate(self.keys)), np.zeros(len(bits), np.int64))
-        cuts = [0, *(np.flatnonzero(np.diff(np.cumsum(hits) // step)) + 1).tolist(), len(bits)]
-        parts = [self._near(bits[a:b], keys[a:b], most, a) for a, b in zip(cuts, cuts[1:]) if b > a]
-        return tuple(np.concatenate(x) for x in zip(*parts)) if parts else (np.zeros(0, np.int64), np.zeros(0, np.int64))
-
-    def _near(self, bits: np.ndarray, keys: np.ndarray, most: int, first: int) -> tuple[np.ndarray, np.ndarray]:
-        found = []
-        for t in range(TABLES):
-            low, high = np.searchsorted(self.keys[t], keys[:, t], "left"), np.searchsorted(self.keys[t], keys[:, t], "right")
-            n = high - low
-            mine = np.repeat(np.arange(len(bits)), n)
-            place = np.arange(len(mine)) - np.repeat(np.cumsum(n) - n, n) + np.repeat(low, n)
-            found.append(mine * len(self.bits) + self.order[t][place])
-        both = np.unique(np.concatenate(found))
-        mine, other = both // max(1, len(self.bits)), both % max(1, len(self.bits))
-        good = np.zeros(len(both), dtype=bool)
-        for a in range(0, len(both), 100_000):
-            part = slice(a, a + 100_000)
-            good[part] = np.bitwise_count(bits[mine[part]] ^ self.bits[other[part]]).sum(axis=1) <= most
-        return mine[good] + first, other[good]
+    return images.select(F.col("image_id").cast("long").alias("image_id"), "image").mapInPandas(_describe(decode, scales), CORNERS)
+
+
+def classes(images: DataFrame) -> DataFrame:
+    """image_id and class_id of every row: the smallest id of the rows with an equal image (by 128 bits of hashes of its value); null without an id."""
+    rows = images.select(F.col("image_id").cast("long").alias("image_id"), F.xxhash64("image").alias("h"), F.xxhash64(F.lit(1), "image").alias("g"))
+    firsts = rows.groupBy("h", "g").agg(F.min("image_id").alias("class_id"))
+    return rows.join(firsts, ["h", "g"]).select("image_id", F.when(F.col("image_id").isNotNull(), F.col("class_id")).alias("class_id"))
+
+
+# --- Hamming tables ------------------------------------------------------------------------------
+
+ROWS = "key long, image_id long, corner int, scale float, y float, x float, angle float, w0 long, w1 long, w2 long, w3 long"
+MAP_BITS, MAP_BLOCK = 26, 1 << 17
+
+
+def table_keys(bits: np.ndarray) -> np.ndarray:
+    """The keys (a column for each table) of descriptors, table number in the high half."""
+    keys = np.ascontiguousarray(bits).view("<u4").astype(np.int64)
+    return keys | (np.arange(TABLES, dtype=np.int64) << 32)
+
+
+def _place(keys: np.ndarray) -> np.ndarray:
+    return (mix64(keys.astype(np.uint64)) >> np.uint64(64 - MAP_BITS)).astype(np.int64)
+
+
+def _mark(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    seen = np.zeros(1 << MAP_BITS >> 3, np.uint8)
+    for batch in batches:
+        for raw in batch["descriptors"]:
+            at = _place(table_keys(np.frombuffer(raw, np.uint8).reshape(-1, TESTS // 8)).ravel())
+            np.bitwise_or.at(seen, at >> 3, (1 << (at & 7)).astype(np.uint8))
+    for k in range(0, len(seen), MAP_BLOCK):
+        part = seen[k : k + MAP_BLOCK]
+        if part.any():
+            yield pd.DataFrame({"block": [k // MAP_BLOCK], "bits": [zlib.compress(part.tobytes(), 1)]})
+
+
+def _unite(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+    total: dict[int, np.ndarray] = {}
+    for batch in batches:
+        for block, raw in zip(batch["block"], batch["bits"]):
+            bits = np.frombuffer(zlib.decompress(raw), np.uint8)
+            total[block] = total[block] | bits if block in total else bits
+    for block, bits in total.items():
+        yield pd.DataFrame({"block": [block], "bits": [zlib.compress(bits.tobytes(), 1)]})
+
+
+def key_map(queries: DataFrame) -> np.ndarray:
+    """A bit map of fixed size with the places of all query keys."""
+    parts = queries.select("descriptors").mapInPandas(_mark, "block int, bits binary").repartition("block").mapInPandas(_unite, "block int, bits binary")
+    out = np.zeros(1 << MAP_BITS >> 3, np.uint8)
+    for r in parts.collect():
+        out[r.block * MAP_BLOCK : (r.block + 1) * MAP_BLOCK] = np.frombuffer(zlib.decompress(r.bits), np.uint8)
+    return out
+
+
+def _keyed(there):
+    """Rows of the Hamming tables, a row for each key of a corner; there: a broadcast bit map of the keys that can have a partner, or None."""
+
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        known = there.value if there is not None else None
+        for batch in batches:
+            for a, b in _stretches(batch["y"].map(len).to_numpy("int64")):
+                part = batch.iloc[a:b]
+                sizes = part["y"].map(len).to_numpy("int64")
+                bits = np.frombuffer(b"".join(part["descriptors"]), np.uint8).reshape(-1, TESTS // 8)
+                keys = table_keys(bits)
+                if known is None:
+                    row, t = (x.ravel() for x in np.indices(keys.shape))
+                else:
+                    at = _place(keys)
+                    row, t = np.nonzero(known[at >> 3] >> (at & 7) & 1)
+                words = np.ascontiguousarray(bits).view("<i8")
+                number = np.arange(len(bits)) - np.repeat(np.cumsum(sizes) - sizes, sizes)
+                place = {c: np.concatenate(part[c].to_list())[row] for c in ("scale", "y", "x", "angle")}
+                yield pd.DataFrame({"key": keys[row, t], "image_id": np.repeat(part["image_id"].to_numpy("int64"), sizes)[row], "corner": number[row].astype("int32"), **place, **{f"w{i}": words[row, i] for i in range(4)}})
+
+    return run
+
+
+def corner_pairs(queries: DataFrame, everything: DataFrame, most_bits: int) -> DataFrame:
+    """query_id, image_id and both corners of every pair of descriptors that share a key and differ in at most so many bits, each once."""
+    spark = everything.sparkSession
+    there = spark.sparkContext.broadcast(key_map(queries))
+    renamed = lambda df, s: df.select("key", *[F.col(c).alias(f"{c}_{s}") for c in df.columns if c != "key"])
+    with small_batches(spark, 500):
+        asked = renamed(materialise(queries.mapInPandas(_keyed(None), ROWS), "image-query-keys"), "q")
+        held = renamed(materialise(everything.mapInPandas(_keyed(there), ROWS), "image-keys"), "i")
+    there.unpersist()
+    apart = [F.col(f"w{i}_q").bitwiseXOR(F.col(f"w{i}_i")) for i in range(4)]
+    # The first table whose key is shared: the pair counts there and nowhere else.
+    low = F.lit((1 << 32) - 1).cast("long")
+    first = F.coalesce(*[F.when((x if half == 0 else F.shiftrightunsigned(x, 32)).bitwiseAND(low) == 0, F.lit(2 * i + half)) for i, x in enumerate(apart) for half in (0, 1)])
+    bits = sum((F.bit_count(x) for x in apart[1:]), F.bit_count(apart[0]))
+    return asked.join(held, "key").filter((bits <= most_bits) & (first == F.shiftright("key", 32)))
 
 
 def _between(a: np.ndarray, b: np.ndarray) -> np.ndarray:
@@ -220,18 +301,6 @@ def similarity(query: np.ndarray, image: np.ndarray, of_query: np.ndarray, of_im
     return best
 
 
-def consensus(pairs: np.ndarray, query: np.ndarray, image: np.ndarray, corner: np.ndarray, min_votes: int, tolerance: float) -> list[tuple]:
-    """query row, image row and best transform of those with enough votes; pairs: query row and image row, corner: the numbers of the two corners."""
-    order = np.lexsort((pairs[:, 0], pairs[:, 1]))
-    pairs, query, image, corner = pairs[order], query[order], image[order], corner[order]
-    starts = np.flatnonzero((np.diff(pairs, axis=0, prepend=-1) != 0).any(axis=1))
-    out = []
-    for a, b in zip(starts.tolist(), [*starts[1:].tolist(), len(pairs)]):
-        if b - a >= min_votes and (found := similarity(query[a:b], image[a:b], corner[a:b, 0], corner[a:b, 1], min_votes, tolerance)):
-            out.append((*pairs[a].tolist(), *found))
-    return out
-
-
 def _stretches(sizes: np.ndarray, most: int = 2000) -> Iterator[tuple[int, int]]:
     """Ranges of rows with about so many corners together; a larger image is a range of its own."""
     first, held = 0, 0
@@ -244,52 +313,37 @@ def _stretches(sizes: np.ndarray, most: int = 2000) -> Iterator[tuple[int, int]]
         yield first, len(sizes)
 
 
-def _look_up(ids: np.ndarray, tables: HammingTables, most_bits: int, min_votes: int, tolerance: int):
-    """ids: the image_id of each query row of the tables, which hold the row's number in its place."""
+PAIR = ["corner_q", "corner_i", *[f"{c}_{s}" for s in "qi" for c in ("scale", "y", "x", "angle")]]
+
+
+def _vote(min_votes: int, tolerance: int):
+    """Rows (query_id, image_id, arrays of the columns of PAIR) to those with enough votes."""
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
             out = []
-            image_ids = batch["image_id"].to_numpy("int64")
-            for a, b in _stretches(batch["y"].map(len).to_numpy("int64")):
-                part = batch.iloc[a:b]
-                row = np.repeat(np.arange(a, b), part["y"].map(len))
-                bits = np.frombuffer(b"".join(part["descriptors"]), dtype=np.uint8).reshape(len(row), -1)
-                mine, other = tables.near(bits, most_bits)
-                place = np.column_stack([np.concatenate(part[c].to_list()) for c in ("scale", "y", "x", "angle")]).astype(float)
-                pairs, corner = np.column_stack([tables.ids[other], row[mine]]), np.column_stack([other, mine])
-                found = consensus(pairs, tables.place[other], place[mine], corner, min_votes, tolerance)
-                out += [(int(ids[q]), int(image_ids[i]), *rest) for q, i, *rest in found]
+            for r in batch.itertuples(index=False):
+                order = np.lexsort((r.corner_i, r.corner_q))
+                side = lambda s: np.column_stack([np.asarray(getattr(r, f"{c}_{s}"), float) for c in ("scale", "y", "x", "angle")])[order]  # noqa: B023, E731
+                if found := similarity(side("q"), side("i"), r.corner_q[order], r.corner_i[order], min_votes, tolerance):
+                    out.append((r.query_id, r.image_id, *found))
             yield pd.DataFrame(out, columns=["query_id", "image_id", "votes", "rotation", "ratio", "shift_y", "shift_x"])
 
     return run
 
 
-def search(queries: DataFrame, everything: DataFrame, block: int = 60_000, most_bits: int = 24, min_votes: int = 8, tolerance: int = 4) -> DataFrame:
-    """Matches of query images among all images, both as rows of corners; the queries go in blocks of about so many corners."""
-    spark, out, ids, held = everything.sparkSession, [], [], []
-
-    def flush() -> None:
-        if held:
-            with small_batches(spark, 2000):
-                out.append(materialise(everything.mapInPandas(_look_up(np.array(ids), HammingTables(held), most_bits, min_votes, tolerance), MATCHES), "image-matches"))
-            ids.clear()
-            held.clear()
-
-    for r in queries.orderBy("image_id").toLocalIterator():
-        if len(held) >= block:
-            flush()
-        bits = bytes(r.descriptors)
-        size = len(bits) // len(r.y)
-        held += [(len(ids), scale, y, x, bits[k * size : (k + 1) * size], angle) for k, (scale, y, x, angle) in enumerate(zip(r.scale, r.y, r.x, r.angle))]
-        ids.append(r.image_id)
-    flush()
-    if not out:
-        return spark.createDataFrame([], MATCHES)
-    found = out[0]
-    for more in out[1:]:
-        found = found.unionByName(more)
-    # Repeated rows of one id were judged each alone.
+def search(queries: DataFrame, everything: DataFrame, most_bits: int = 24, min_votes: int = 8, tolerance: int = 4) -> DataFrame:
+    """Matches of query images among all images, both as rows of corners (describe); of rows that repeat an id each is judged alone and the best counts."""
+    spark = everything.sparkSession
+    number = lambda df: df.withColumn("row", F.monotonically_increasing_id())
+    queries, everything = (materialise(number(x), "image-rows") for x in (queries, everything))
+    ids = lambda df, name: df.select(F.col("row").alias(f"{name}_row"), F.col("image_id").alias(f"{name}_id"))
+    as_rows = lambda df: df.withColumn("image_id", F.col("row")).drop("row")
+    pairs = corner_pairs(as_rows(queries), as_rows(everything), most_bits)
+    both = pairs.groupBy("image_id_q", "image_id_i").agg(F.collect_list(F.struct(*PAIR)).alias("pairs")).filter(F.size("pairs") >= min_votes)
+    both = both.join(ids(queries, "query"), F.col("image_id_q") == F.col("query_row")).join(ids(everything, "image"), F.col("image_id_i") == F.col("image_row"))
+    with small_batches(spark, 200):
+        found = materialise(both.select("query_id", "image_id", *[F.col(f"pairs.{c}").alias(c) for c in PAIR]).mapInPandas(_vote(min_votes, tolerance), MATCHES), "image-matches")
     best = found.groupBy("query_id", "image_id").agg(F.max(F.struct("votes", "rotation", "ratio", "shift_y", "shift_x")).alias("b"))
     return best.select("query_id", "image_id", "b.*")
 
@@ -306,8 +360,10 @@ def _waves(n: int = 64, side: int = 96) -> np.ndarray:
 
 def wave_image(vector) -> np.ndarray | None:
     """An embedding of 64 numbers as a grey image: its numbers are the heights of 64 fixed plane waves."""
-    if vector is None or len(vector) != 64:
+    if vector is None or not len(vector):
         return None
+    if len(vector) != len(_waves()):
+        raise ValueError(f"wave images are made of {len(_waves())} numbers, not {len(vector)}")
     v = np.nan_to_num(np.asarray(vector, dtype=np.float32), nan=0.0, posinf=0.0, neginf=0.0)
     field = np.tensordot(v, _waves(), axes=1)
     return np.clip(128 + 45 * field / max(float(field.std()), 1e-9), 0, 255).astype(np.uint8)
@@ -326,16 +382,35 @@ def _wave_copy(vector) -> np.ndarray | None:
     return edited_copy(wave_image(vector))
 
 
-def by_image(images: DataFrame, matches: DataFrame) -> DataFrame:
-    """Every image once: image_id, n_queries, the best query with its votes, and the ids of all queries that match it."""
-    found = matches.groupBy(F.col("image_id").alias("of_image")).agg(F.count(F.lit(1)).alias("n_queries"), F.max(F.struct("votes", -F.col("query_id"))).alias("best"), F.array_sort(F.collect_list("query_id")).alias("query_ids"))
-    joined = images.select("image_id").join(found, F.col("image_id") == F.col("of_image"), "left")
-    return joined.select("image_id", F.coalesce("n_queries", F.lit(0)).alias("n_queries"), (-F.col("best.col2")).alias("best_query"), F.col("best.votes").alias("votes"), F.coalesce("query_ids", F.array().cast("array<long>")).alias("query_ids"))
+def by_image(members: DataFrame, asked: DataFrame, matches: DataFrame) -> DataFrame:
+    """Every row of members (classes) once: image_id, class_id, group_id (smallest class that matches lead to), and of its class n_queries (query ids that match), n_query_classes, best_query and votes.
+
+    asked: class_id of each query id; matches: between classes. A group of copies is its representative with this membership; its pairs are not listed.
+    """
+    times = asked.groupBy("class_id").agg(F.count(F.lit(1)).alias("times"))
+    counted = matches.join(times, F.col("query_id") == F.col("class_id")).groupBy(F.col("image_id").alias("of_class"))
+    found = counted.agg(F.sum("times").alias("n_queries"), F.count(F.lit(1)).alias("n_query_classes"), F.max(F.struct("votes", -F.col("query_id"))).alias("best"))
+    links = matches.filter("query_id != image_id").select(F.least("query_id", "image_id").alias("a"), F.greatest("query_id", "image_id").alias("b")).distinct()
+    groups = components(links).select(F.col("node").alias("in_class"), F.col("label").alias("group_id"))
+    joined = members.join(found, F.col("class_id") == F.col("of_class"), "left").join(groups, F.col("class_id") == F.col("in_class"), "left")
+    none = F.lit(0).cast("long")
+    return joined.select("image_id", "class_id", F.coalesce("group_id", "class_id").alias("group_id"), F.coalesce("n_queries", none).alias("n_queries"), F.coalesce("n_query_classes", none).alias("n_query_classes"), (-F.col("best.col2")).alias("best_query"), F.col("best.votes").alias("votes"))
+
+
+def copies_of(images: DataFrame, is_query, decode, decode_query) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """members (image_id, class_id), asked (class_id of each query id) and matches between classes, of images (image_id, image); decode_query makes the query's picture."""
+    members = materialise(classes(images), "image-classes")
+    first = members.filter("image_id = class_id").select("class_id").distinct()
+    asked = members.filter(is_query).select("class_id")
+    one = images.select(F.col("image_id").cast("long").alias("image_id"), "image").join(first, F.col("image_id") == F.col("class_id"), "left_semi").dropDuplicates(["image_id"])
+    one = materialise(one, "image-distinct")
+    everything = materialise(describe(one, decode), "image-corners")
+    wanted = one.join(asked.distinct(), F.col("image_id") == F.col("class_id"), "left_semi")
+    queries = materialise(describe(wanted, decode_query, QUERY_SCALES), "image-queries")
+    return members, asked, materialise(search(queries, everything), "image-found")
 
 
 def op2_image_copies(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Edited copies of the images of every 50th embedding, searched among the images of all embeddings; a row for each image."""
     images = table(spark, sf_dir, "embeddings").select(F.col("vec_id").alias("image_id"), F.col("embedding").alias("image"))
-    everything = materialise(describe(images, wave_image), "image-corners")
-    queries = materialise(describe(images.filter("image_id % 50 = 0"), _wave_copy, QUERY_SCALES), "image-queries")
-    return by_image(images, search(queries, everything))
+    return by_image(*copies_of(images, F.col("image_id") % 50 == 0, wave_image, _wave_copy))

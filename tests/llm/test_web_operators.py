@@ -5,6 +5,7 @@ import hashlib
 import random
 
 import numpy as np
+from pyspark.sql import functions as F
 
 from contrastry.llm import images, url_lists, warc
 
@@ -18,8 +19,9 @@ def pages(spark, rows):
 def test_warc_round_trip(spark):
     rows = [(i, f"http://h{i % 3}.example.com/p{i}?q=ü {i}", f"<p>{i % 7}</p>" * (i % 5)) for i in range(60)]
     rows += [(60, None, None), (61, "not a url", ""), (62, "http://A.example.com/x#frag", "é" * 50_000), (62, "http://A.example.com/x#frag", "é" * 50_000), (None, "http://n.example.com/", "<p>only</p>")]
-    archive = warc.write_archive(pages(spark, rows), roll_bytes=2000, lines_per_block=7)
-    got = archive.records(with_payload=True).collect()
+    table = pages(spark, rows)
+    archive = warc.write_archive(table, roll_bytes=2000, lines_per_block=7)
+    got = archive.read(archive.entries(table), with_payload=True).collect()
     assert len(got) == len(rows)
     first = {}
     for i, _, html in rows:
@@ -34,14 +36,24 @@ def test_warc_round_trip(spark):
             assert (x.record_type, x.refers_to) == ("response", None) and bytes(x.payload) == raw
         else:
             assert (x.record_type, x.refers_to) == ("revisit", keeper)
-    directory = archive.open_directory()
-    assert len(directory.blocks) > 3
+    assert sum(f[5] for f in archive.files) > 3
     for i, url, _ in rows[:20]:
-        assert [int(r["x-page-id"]) for r in directory.lookup(url)] == [i]
-    assert len(directory.lookup("http://a.example.com/x")) == 2 and directory.lookup("http://none.example.com/") == []
-    assert warc.write_archive(pages(spark, []), ).records().count() == 0
-    few = warc.write_archive(pages(spark, [(1, "http://a/", "x"), (2, "http://b/", "x")]), min_revisit_bytes=10).records().collect()
-    assert {x.record_type for x in few} == {"response"}
+        assert [int(r["x-page-id"]) for r in archive.lookup(url)] == [i]
+    assert len(archive.lookup("http://a.example.com/x")) == 2 and archive.lookup("http://none.example.com/") == []
+    empty = pages(spark, [])
+    nothing = warc.write_archive(empty)
+    assert nothing.read(nothing.entries(empty)).count() == 0 and nothing.lookup("http://a/") == []
+    two = pages(spark, [(1, "http://a/", "x"), (2, "http://b/", "x")])
+    few = warc.write_archive(two, min_revisit_bytes=10)
+    assert {x.record_type for x in few.read(few.entries(two)).collect()} == {"response"}
+
+
+def test_warc_roles_agree_however_digests_are_joined(spark, monkeypatch):
+    rows = [(i, f"http://h/{i}", f"<p>{i % 4}</p>" if i % 3 else None) for i in range(40)] + [(None, "http://n/", "<p>1</p>")]
+    ask = lambda: sorted(map(str, warc.roles(pages(spark, rows)).collect()))
+    broadcast = ask()
+    monkeypatch.setattr(warc, "BROADCAST_DIGESTS", 0)
+    assert ask() == broadcast and len(broadcast) == len(rows)
 
 
 def test_every_archived_url_is_found(spark):
@@ -50,11 +62,11 @@ def test_every_archived_url_is_found(spark):
     rows = [(i, f"http://h{i % 3}.example.com/{tail}{i // len(tails) or ''}", f"page {i}") for i, tail in enumerate(tails * 6)]
     rows = [(i, f"http://one.example.com/{tail}{i // len(tails)}", f"page {i}") for i, tail in enumerate(tails * 6)] + [(1000 + i, url, html + "x") for i, url, html in rows]
     for lines in (1, 3, 50):
-        directory = warc.write_archive(pages(spark, rows), lines_per_block=lines).open_directory()
-        assert sum(b[5] for b in directory.blocks) == len(rows)
+        archive = warc.write_archive(pages(spark, rows), lines_per_block=lines)
+        assert sum(f[6] for f in archive.files) == len(rows)
         for i, url, _ in rows:
             same = sorted(j for j, other, _ in rows if warc.reversed_host_key(other) == warc.reversed_host_key(url))
-            assert sorted(int(r["x-page-id"]) for r in directory.lookup(url)) == same, url
+            assert sorted(int(r["x-page-id"]) for r in archive.lookup(url)) == same, url
 
 
 def test_url_lists(spark):
@@ -84,7 +96,7 @@ def test_image_copies(spark):
     table = spark.createDataFrame(rows, "image_id long, image binary, votes string")
     everything = images.describe(table, decode)
     queries = images.describe(table.filter("image_id < 20"), decode_copy)
-    found = images.search(queries, everything, block=300).collect()
+    found = images.search(queries, everything).collect()
     pairs = {(x.query_id, x.image_id) for x in found}
     want = {(q, i) for q in range(20) for i in range(60) if i % 40 == q % 40}
     assert len(pairs & want) >= 0.9 * len(want) and len(pairs - want) <= 3
@@ -133,21 +145,71 @@ def test_votes_do_not_depend_on_batches_or_on_the_number_of_corners(spark):
     before = spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch")
     try:
         spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "7")
-        small = {x.image_id: x.votes for x in images.search(queries, everything.repartition(3), block=300).collect()}
+        small = {x.image_id: x.votes for x in images.search(queries, everything.repartition(3)).collect()}
     finally:
         spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", before)
     assert small == whole
 
 
-def test_hamming_tables_find_all_within_seven_bits():
+def test_hamming_tables_share_a_key_within_seven_bits():
     r = np.random.default_rng(3)
-    rows = [(i, 1, 0, 0, r.integers(0, 256, 32, dtype=np.uint8).tobytes()) for i in range(200)]
-    bits = np.stack([np.frombuffer(x[4], dtype=np.uint8) for x in rows])
+    bits = r.integers(0, 256, (200, 32), dtype=np.uint8)
     flipped = np.unpackbits(bits, axis=1)
     for row in flipped:
         row[r.choice(256, 7, replace=False)] ^= 1
-    mine, other = images.HammingTables(rows).near(np.packbits(flipped, axis=1), 7)
-    assert {(a, b) for a, b in zip(mine, other)} >= {(i, i) for i in range(200)}
+    assert (images.table_keys(bits) == images.table_keys(np.packbits(flipped, axis=1))).any(axis=1).all()
+
+
+def test_pairs_of_corners_equal_brute_force(spark):
+    r = np.random.default_rng(4)
+    base = r.integers(0, 256, (12, 32), dtype=np.uint8)
+
+    def some(n, images_):
+        out = []
+        for i in range(images_):
+            bits = np.unpackbits(base[r.integers(0, 12, n)], axis=1)
+            bits ^= r.random(bits.shape) < 0.06
+            out.append((i, *[[float(k) for k in range(n)]] * 4, np.packbits(bits, axis=1).tobytes()))
+        return out
+
+    queries, everything = some(7, 5), some(9, 20)
+    frame = lambda rows: spark.createDataFrame([(a, b, c, d, e, bytearray(f)) for a, b, c, d, e, f in rows], images.CORNERS)
+    got = [(x.image_id_q, x.corner_q, x.image_id_i, x.corner_i) for x in images.corner_pairs(frame(queries), frame(everything), 24).collect()]
+    want = set()
+    for q, *_, a in queries:
+        for i, *_, b in everything:
+            a_, b_ = (np.frombuffer(x, np.uint8).reshape(-1, 32) for x in (a, b))
+            for j, x in enumerate(a_):
+                for k, y in enumerate(b_):
+                    near = np.unpackbits(x ^ y).sum() <= 24
+                    if near and (images.table_keys(x[None]) == images.table_keys(y[None])).any():
+                        want.add((q, j, i, k))
+    assert len(got) == len(set(got)) and set(got) == want and len(want) > 30
+
+
+def test_copies_are_one_class_and_groups_follow_matches(spark):
+    vectors = [np.random.default_rng(k).normal(size=64).astype("float32").tolist() for k in range(6)]
+    rows = [(i, vectors[i % 6], "x") for i in range(1, 31)] + [(40, None, "x"), (41, [], "x"), (None, vectors[0], "x"), (7, vectors[1], "x")]
+    table = spark.createDataFrame(rows, "image_id long, image array<float>, votes string")
+    members, asked, found = images.copies_of(table, F.col("image_id") <= 12, images.wave_image, images._wave_copy)
+    got = images.by_image(members, asked, found).collect()
+    assert len(got) == len(rows)
+    for x in got:
+        if x.image_id is None or x.image_id >= 40:
+            assert x.n_queries == 0 and x.votes is None
+        else:
+            of = {i % 6 for i in [x.image_id]}.pop()
+            assert x.class_id == (of or 6) and x.group_id == x.class_id and x.best_query == x.class_id and x.votes >= 8
+            assert x.n_queries == (3 if of == 1 else 2) and x.n_query_classes == 1
+    assert images.by_image(*images.copies_of(table.limit(0), F.col("image_id") <= 12, images.wave_image, images._wave_copy)).count() == 0
+
+
+def test_registered_image_query_finds_its_edited_copies(spark):
+    sf = "/root/testdata/sf0.001"
+    got = {x.image_id: x for x in images.op2_image_copies(spark, sf).collect()}
+    ids = [r.vec_id for r in spark.read.parquet(f"{sf}/embeddings.parquet").select("vec_id").collect()]
+    asked = [i for i in ids if i % 50 == 0]
+    assert set(got) == set(ids) and sum(got[i].n_queries > 0 for i in asked) >= 0.9 * len(asked)
 
 
 def test_pipeline(spark, tmp_path):
