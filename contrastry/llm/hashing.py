@@ -48,14 +48,14 @@ def run_hashes(data: np.ndarray, classes: np.ndarray) -> tuple[np.ndarray, np.nd
     first = edge[:-1]
     inside = kind[first] != 0
     start, end = first[inside], edge[1:][inside]
-    size = 1 << max(20, int(len(data)).bit_length())
+    size = 1 << max(19, int(len(data)).bit_length())
     up, down = _powers(size)
     total = np.zeros(len(data) + 1, dtype=U)
     np.cumsum(_BYTE[data] * up[: len(data)], out=total[1:])
     return start, mix64((total[end] - total[start]) * down[start] + (end - start).astype(U))
 
 
-def chunks(texts: Iterable[str], most: int = 1 << 20) -> Iterator[list[bytes]]:
+def chunks(texts: Iterable[str], most: int = 1 << 18) -> Iterator[list[bytes]]:
     """UTF-8 texts in lists of about so many bytes; a longer text is a list of its own."""
     held, size = [], 0
     for t in texts:

@@ -27,8 +27,8 @@ from .common import learnable, ship, table, text_or_empty
 
 SYMBOLS, GRAMS = 64, 64**3
 UNKNOWN = "und"
-#: Name of the text that is read and not returned.
-_READ = "text_read_by_language"
+#: Name of the answer before it is taken apart.
+_ANSWER = "answer_of_language"
 
 
 @lru_cache(maxsize=1)
@@ -53,7 +53,7 @@ def gram_vectors(grams: np.ndarray, dims: int, seed: int) -> np.ndarray:
     return np.roll(letters, 2, axis=1)[grams // 4096] * np.roll(letters, 1, axis=1)[grams // 64 % 64] * letters[grams % 64]
 
 
-def _pieces(texts: list[str], most: int = 1_500_000) -> Iterator[list[str]]:
+def _pieces(texts: list[str], most: int = 250_000) -> Iterator[list[str]]:
     held, size = [], 0
     for t in texts:
         if held and size + len(t) > most:
@@ -101,7 +101,7 @@ class Profiles:
         place = np.zeros(GRAMS, dtype=np.int64)
         place[seen] = np.arange(len(seen))
         vectors = np.zeros((len(texts), self.dims), dtype=np.float32)
-        step = max(1, 8_000_000 // max(1, len(seen)))
+        step = max(1, 1_000_000 // max(1, len(seen)))
         bound = gram_vectors(seen, self.dims, self.seed)
         for a in range(0, len(texts), step):
             lo, hi = np.searchsorted(owner, [a, a + step])
@@ -129,10 +129,10 @@ def learn(docs: DataFrame, dims: int = 512, seed: int = 7) -> Profiles:
 
 
 def _predict(profiles: Profiles, sharpness: float):
-    def predict(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for batch in batches:
+    def predict(batches: Iterator[pd.Series]) -> Iterator[pd.DataFrame]:
+        for texts in batches:
             langs, scores = [], []
-            for piece in _pieces(batch[_READ].tolist()):
+            for piece in _pieces(texts.tolist()):
                 if not profiles.langs:
                     langs += [UNKNOWN] * len(piece)
                     scores += [0.0] * len(piece)
@@ -141,19 +141,21 @@ def _predict(profiles: Profiles, sharpness: float):
                 odds = np.exp(sharpness * (cos - cos.max(axis=1, keepdims=True)))
                 langs += [profiles.langs[i] if x else UNKNOWN for i, x in zip(cos.argmax(axis=1), letter)]
                 scores += [float(o) if x else 0.0 for o, x in zip((odds / odds.sum(axis=1, keepdims=True)).max(axis=1), letter)]
-            out = batch.drop(columns=_READ)
-            out["lang_pred"], out["score"] = langs, scores
-            yield out
+            yield pd.DataFrame({"lang_pred": pd.Series(langs, dtype="object"), "score": pd.Series(scores, dtype="float64")})
 
     return predict
 
 
 def predict(docs: DataFrame, profiles: Profiles, sharpness: float = 20.0, keep: list[str] | None = None) -> DataFrame:
-    """doc_id, held_out, lang_pred and score of every row of docs; score is a soft maximum over cosines. keep: columns of docs to return in place of doc_id and held_out."""
+    """doc_id, held_out, lang_pred and score of every row of docs; score is a soft maximum over cosines. keep: columns of docs to return in place of doc_id and held_out.
+
+    Only the text goes to Python, once, and only the answer comes back; what is kept stays in the JVM.
+    """
     plain = [F.col("doc_id"), (~learnable()).alias("held_out")] if keep is None else [F.col(c) for c in keep]
-    rows = docs.select(*plain, text_or_empty().alias(_READ))
-    schema = rows.drop(_READ).schema.add("lang_pred", "string").add("score", "double")
-    return rows.mapInPandas(_predict(profiles, sharpness), schema)
+    # Said to be nondeterministic, so that a filter on the answer does not ask for it a second time.
+    ask = F.pandas_udf(_predict(profiles, sharpness), "lang_pred string, score double").asNondeterministic()
+    rows = docs.select(*plain, ask(text_or_empty()).alias(_ANSWER))
+    return rows.select(*[c for c in rows.columns if c != _ANSWER], f"{_ANSWER}.lang_pred", f"{_ANSWER}.score")
 
 
 def op6_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:

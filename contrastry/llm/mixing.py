@@ -11,7 +11,7 @@ each leaves open fly again together with those of other blocks, until one block
 A source with a third of all rows thus is many blocks, and no task sees more than one at a time.
 
 Defined results: null text has size 0; a null source is a source of its own, last in order; repeated
-rows are separate units; documents of size 0 take 0 words; an empty table gives no rows; only
+rows are separate units, null ids too, which are dealt over blocks by their places; documents of size 0 take 0 words; an empty table gives no rows; only
 doc_id, text and source are read, so other columns do not matter.
 """
 
@@ -25,10 +25,11 @@ import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import WORD, materialise, ship, table, text_or_empty
+from .common import WORD, materialise, ship, table, text_mark, text_or_empty, with_places
 
 EPS = 1e-9
-UNITS = "doc_id long, size long, source_key string, has_source boolean, pi double, open boolean"
+UNITS = "doc_id long, mark long, place_file string, place_row long, size long, source_key string, has_source boolean, pi double, open boolean"
+UNIT = ["doc_id", "mark", "place_file", "place_row", "size"]
 
 
 def share_out(sizes: list[tuple[str | None, int]], share: float = 1.5, weights: tuple[int, ...] = (3, 1, 2), cap: float = 2.0) -> dict[str | None, float]:
@@ -106,24 +107,25 @@ def _fly(last: bool, seed: int):
         mixed = (mixed ^ (mixed >> np.uint64(29))) * np.uint64(0xBF58476D1CE4E5B9)
         mixed ^= mixed >> np.uint64(32)
         # Large documents first: what stays open at the end of a block is small.
-        units = units.iloc[np.lexsort((ids, mixed, -units["size"].to_numpy()))].copy()
+        units = units.iloc[np.lexsort((units["place_row"].to_numpy(), units["mark"].to_numpy(), ids, mixed, -units["size"].to_numpy()))].copy()
         size = units["size"].to_numpy(float)
         draws = np.random.default_rng([seed, int(np.bitwise_xor.reduce(mixed)) if len(mixed) else 0]).random(len(mixed))
         p = flight(units["pi"].to_numpy(), size, draws)
         p = land(p, size) if last else p
         units["pi"], units["open"] = p, (p > 0) & (p < 1)
-        return units[["doc_id", "size", "source_key", "has_source", "pi", "open"]]
+        return units[[*UNIT, "source_key", "has_source", "pi", "open"]]
 
     return block
 
 
 def sized(docs: DataFrame) -> DataFrame:
-    """doc_id, size and source of each row; the text goes no further than the scan."""
-    return docs.select("doc_id", F.regexp_count(text_or_empty(), F.lit(WORD)).cast("long").alias("size"), F.coalesce("source", F.lit("")).alias("source_key"), F.col("source").isNotNull().alias("has_source"))
+    """doc_id, mark of the text, place, size and source of each row; the text goes no further than the scan."""
+    placed = with_places(docs.select("doc_id", "text", "source"), "mix-rows") if not {"place_file", "place_row"} <= set(docs.columns) else docs
+    return placed.select(F.col("doc_id").cast("long").alias("doc_id"), text_mark().alias("mark"), "place_file", "place_row", F.regexp_count(text_or_empty(), F.lit(WORD)).cast("long").alias("size"), F.coalesce("source", F.lit("")).alias("source_key"), F.col("source").isNotNull().alias("has_source"))
 
 
 def mix(docs: DataFrame, share: float = 1.5, weights: Iterable[int] = (3, 1, 2), cap: float = 2.0, block_rows: int = 512, seed: int = 17, max_sources: int = 1_000_000) -> DataFrame:
-    """doc_id, size, source, source_size, target, copies and taken of every row of docs (doc_id, text, source)."""
+    """doc_id, place (with_places), size, source, source_size, target, copies and taken of every row of docs (doc_id, text, source; places if docs has them)."""
     spark = docs.sparkSession
     ship(spark)
     units = materialise(sized(docs), "mix-units")
@@ -146,9 +148,9 @@ def mix(docs: DataFrame, share: float = 1.5, weights: Iterable[int] = (3, 1, 2),
 
     def dealt(df: DataFrame) -> DataFrame:
         counts = spark.createDataFrame([(*k, n) for k, n in blocks.items()] or [("", False, 1)], "source_key string, has_source boolean, n_blocks int")
-        return df.join(F.broadcast(counts), key).withColumn("block", F.pmod(F.xxhash64("doc_id", F.lit(seed)), F.col("n_blocks"))).drop("n_blocks")
+        return df.join(F.broadcast(counts), key).withColumn("block", F.pmod(F.xxhash64("doc_id", "mark", F.when(F.col("doc_id").isNull(), F.col("place_row")), F.lit(seed)), F.col("n_blocks"))).drop("n_blocks")
 
-    flown = with_rates(units).select("doc_id", "size", *key, F.col("rate").alias("pi"), ((F.col("rate") > EPS) & (F.col("rate") < 1 - EPS)).alias("open"))
+    flown = with_rates(units).select(*UNIT, *key, F.col("rate").alias("pi"), ((F.col("rate") > EPS) & (F.col("rate") < 1 - EPS)).alias("open"))
     done = [flown.filter(~F.col("open")).withColumn("pi", F.round("pi"))]
     flown, level = flown.filter("open"), 0
     while sources:
@@ -165,7 +167,15 @@ def mix(docs: DataFrame, share: float = 1.5, weights: Iterable[int] = (3, 1, 2),
     for more in done[1:]:
         chosen = chosen.unionByName(more)
     copies = F.col("whole").cast("long") + F.round("pi").cast("long")
-    return with_rates(chosen.drop("open")).select("doc_id", "size", F.when(F.col("has_source"), F.col("source_key")).alias("source"), "source_size", "target", copies.alias("copies"), (copies * F.col("size")).alias("taken"))
+    return with_rates(chosen.drop("open")).select("doc_id", "place_file", "place_row", "size", F.when(F.col("has_source"), F.col("source_key")).alias("source"), "source_size", "target", copies.alias("copies"), (copies * F.col("size")).alias("taken"))
+
+
+def mixed(docs: DataFrame, **options) -> DataFrame:
+    """The rows of docs, each as often as the mix takes it; rows are told apart by their places, so null and repeated ids are rows like others."""
+    placed = with_places(docs, "mix-rows")
+    copies = mix(placed, **options).filter("copies > 0").select("place_file", "place_row", "copies")
+    every = placed.join(copies, ["place_file", "place_row"]).select(*docs.columns, F.explode(F.sequence(F.lit(1), F.col("copies").cast("int"))).alias("mix_copy_number"))
+    return every.select(*docs.columns)
 
 
 def op9_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -3,18 +3,22 @@
 Two sets with Jaccard t or more share a token among the first n - ceil(t n) + 1 of each, whatever the
 order of tokens. The first order is rarity (a frequency sketch of fixed size over all documents, in
 steps of an eighth of an octave, then the hash): rare tokens first, so candidates come from small
-buckets. Every candidate must also share a prefix token under further orders, random permutations,
-before the two whole sets are compared. A sketch only orders tokens, so its errors cost time, never
-a link.
+buckets. Further orders are random permutations. Two prefixes of p tokens must share as many as the
+shorter one has beyond the tokens that its set can miss, which under a random order is a strong test;
+every candidate must pass it under each further order before any whole set is fetched, and sets are
+compared only for pairs that pass all filters. A sketch only orders tokens, so its errors cost time,
+never a link.
 
 Documents with one set are one node. Only buckets of a bounded size are expanded into pairs, and only
 pairs whose sizes and whose places of the shared token allow the similarity (of the first token that
 two sets share, each has at most so many more to share as follow it). In a larger bucket each node is
 first compared with one hub (the node in the most and largest buckets, so the least edited of a group
 of near copies), which connects most of a group in linear work. Then nodes of such a bucket that are
-still in different components are compared in blocks of bounded size whose intersections are one
-product of incidence matrices, from which a spanning forest of the links is kept. No pair that could
-connect two components is left out, so the components are exact.
+still in different components are dealt into blocks of bounded size. Two blocks are first compared by
+their prefixes under the further orders, all nodes at once; only pairs of blocks with a pair that
+passes fetch their whole sets, whose intersections are one product of incidence matrices, from which a
+spanning forest of the links is kept. No pair that could connect two components is left out, so the
+components are exact. Pairs of blocks, not buckets, are dealt out, so a hot bucket is work for many tasks.
 
 Every link lies inside a component. All links are then found by comparing the nodes of each component
 with each other, once for each pair, in products of blocks of bounded size: as pairs (links), or as the
@@ -23,7 +27,8 @@ number of links of each node, which grows with the nodes and not with the pairs
 Defined results: words are runs of anything but blank and tab to carriage return, A-Z lower-cased;
 with fewer words than the width the whole sequence is one shingle; null or wordless texts have the
 empty set and link with nothing; repeated rows are one node; empty tables give no rows; only doc_id
-and text are read.
+and text are read. Shingles and sets are told apart by 64-bit hashes, up to whose collisions results
+are exact.
 """
 
 from __future__ import annotations
@@ -38,7 +43,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import materialise, ship, small_batches, table, text_or_empty
+from .common import materialise, ship, small_batches, table, text_mark, text_or_empty
 from .graph import components
 from .hashing import chunks, mix64, shingle_sets
 
@@ -46,6 +51,7 @@ U = np.uint64
 SKETCH_BITS = 22
 BLOCK = 1 << 16
 ORDER_SEEDS = (0x5851F42D4C957F2D, 0x14057B7EF767814F)
+FURTHER = [f"order_{i}" for i in range(len(ORDER_SEEDS))]
 #: Buckets of more nodes are compared in blocks of about BLOCK_NODES.
 SMALL_BUCKET, BLOCK_NODES = 48, 128
 #: Up to so many ids of nodes with candidates are broadcast; more are joined by a shuffle.
@@ -61,8 +67,8 @@ def _count(width: int):
         total = np.zeros(1 << SKETCH_BITS, dtype=np.uint32)
         for batch in batches:
             for raws in chunks(batch["text"]):
-                sets = list(shingle_sets(raws, width))
-                total += np.bincount(_slot(np.concatenate(sets)), minlength=len(total)).astype(np.uint32)
+                slots, n = np.unique(_slot(np.concatenate(list(shingle_sets(raws, width)))), return_counts=True)
+                total[slots] += n.astype(np.uint32)
         for k in range(0, len(total), BLOCK):
             yield pd.DataFrame({"block": [k // BLOCK], "counts": [zlib.compress(_narrow(total[k : k + BLOCK]), 1)]})
 
@@ -125,35 +131,56 @@ def _signatures(width: int, percent: int, steps):
                     rows.append((n, _node(tokens), tokens[first].view(np.int64)))
             # Nullable integers from the start: a float column between would round the nodes.
             node = pd.array([r[1] for r in rows], dtype="Int64")
-            yield pd.DataFrame({"doc_id": batch["doc_id"].astype("Int64").array, "n": [r[0] for r in rows], "node": node, "prefix": [r[2] for r in rows]})
+            yield pd.DataFrame({"doc_id": batch["doc_id"].astype("Int64").array, "mark": batch["mark"], "n": [r[0] for r in rows], "node": node, "prefix": [r[2] for r in rows]})
 
     return run
 
 
-def _sets(width: int):
+def further_prefixes(tokens: np.ndarray, percent: int) -> list[np.ndarray]:
+    """A set's prefix under each further order."""
+    k = prefix_length(len(tokens), percent)
+    ranks = [mix64(tokens ^ U(seed)) for seed in ORDER_SEEDS]
+    return [tokens[np.argpartition(r, k - 1)[:k]] if k < len(tokens) else tokens for r in ranks]
+
+
+def least_shared(n_a, n_b, percent: int):
+    """Tokens that the prefixes of two sets of these sizes share at least under any order, if the sets are alike."""
+    both = -(-percent * (n_a + n_b) // (100 + percent))
+    beyond = [n - -(-percent * n // 100) + 1 - (n - both) for n in (n_a, n_b)]
+    return np.maximum(1, np.minimum(*beyond))
+
+
+def _sets(width: int, percent: int):
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
             for raws in chunks(batch["text"]):
-                rows = [(_node(t), t.tobytes()) for t in shingle_sets(raws, width) if len(t)]
-                yield pd.DataFrame(rows, columns=["node", "tokens"])
+                rows = [(_node(t), len(t), t.tobytes(), *[f.tobytes() for f in further_prefixes(t, percent)]) for t in shingle_sets(raws, width) if len(t)]
+                yield pd.DataFrame(rows, columns=["node", "n", "tokens", *FURTHER])
 
     return run
 
 
 def alike(a: np.ndarray, b: np.ndarray, percent: int) -> bool:
-    """Whether two sorted sets reach the similarity; prefixes under the further orders are compared first."""
-    for seed in ORDER_SEEDS:
-        firsts = []
-        for s in (a, b):
-            rank = mix64(s ^ U(seed))
-            k = prefix_length(len(s), percent)
-            firsts.append(np.partition(rank, k - 1)[:k] if k < len(rank) else rank)
-        if not len(np.intersect1d(*firsts, assume_unique=True)):
-            return False
+    """Whether two sorted sets reach the similarity."""
     both = len(np.intersect1d(a, b, assume_unique=True))
     return 100 * both >= percent * (len(a) + len(b) - both)
 
 
+def _may_be_alike(percent: int):
+    """Of candidates with the prefixes of both sides under the further orders, those that share enough under each."""
+
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for batch in batches:
+            good = np.ones(len(batch), dtype=bool)
+            need = least_shared(batch["n_a"].to_numpy("int64"), batch["n_b"].to_numpy("int64"), percent)
+            for order in FURTHER:
+                sides = zip(batch[f"{order}_a"], batch[f"{order}_b"])
+                good &= np.array([len(np.intersect1d(np.frombuffer(x, U), np.frombuffer(y, U), assume_unique=True)) for x, y in sides], dtype=np.int64) >= need
+            yield batch.loc[good, ["a", "b"]]
+
+    return run
+
+
 def _verify(percent: int):
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
@@ -163,44 +190,71 @@ def _verify(percent: int):
     return run
 
 
+def _block_candidates(percent: int):
+    """Of pairs of blocks (id_a, id_b, heads_a, heads_b), those with a pair of nodes of different labels that passes the filters of all further orders."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            keep = []
+            for r in range(batch.num_rows):
+                x, y = (batch.column(i)[r].values for i in (2, 3))
+                sizes = [v.field("n").to_numpy() for v in (x, y)]
+                need = least_shared(sizes[0][:, None], sizes[1][None, :], percent)
+                good = x.field("label").to_numpy()[:, None] != y.field("label").to_numpy()[None, :]
+                for order in FURTHER:
+                    if good.any():
+                        good &= _shared(*[[np.sort(np.frombuffer(t.as_buffer(), U)) for t in v.field(order)] for v in (x, y)]) >= need
+                keep.append(bool(good.any()))
+            yield pa.RecordBatch.from_arrays([batch.column(i).filter(pa.array(keep, pa.bool_())) for i in (0, 1)], names=["id_a", "id_b"])
+
+    return run
+
+
 def _block_links(percent: int):
+    """Of pairs of blocks (heads_a, sets_a, heads_b, sets_b), a spanning forest of the links."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for r in range(batch.num_rows):
-                x, y = (_unpacked(batch.column(i)[r]) for i in (0, 1))
+                x, y = (_unpacked(batch.column(i)[r], batch.column(i + 1)[r]) for i in (0, 2))
                 a, b = forest(x, y, percent)
                 yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"])
 
     return run
 
 
-def _unpacked(cell) -> tuple[np.ndarray, np.ndarray, list[np.ndarray]]:
-    rows = cell.values
-    return rows.field("node").to_numpy(), rows.field("label").to_numpy(), [np.frombuffer(t.as_buffer(), U) for t in rows.field("tokens")]
+def _unpacked(heads, sets) -> tuple[np.ndarray, np.ndarray, list[np.ndarray]]:
+    return heads.values.field("node").to_numpy(), heads.values.field("label").to_numpy(), [np.frombuffer(t.as_buffer(), U) for t in sets.values]
 
 
-def _alike_pairs(sets_x: list[np.ndarray], sets_y: list[np.ndarray], percent: int) -> np.ndarray:
-    """Which sets of one block reach the similarity with which of the other, as a matrix."""
+def _shared(sets_x: list[np.ndarray], sets_y: list[np.ndarray]) -> np.ndarray:
+    """Sizes of the intersections of sorted sets of one block with those of the other, as a matrix."""
     tokens = np.unique(np.concatenate([*sets_x, *sets_y]))
-    sizes_x, sizes_y = np.array([len(s) for s in sets_x]), np.array([len(s) for s in sets_y])
     both = np.zeros((len(sets_x), len(sets_y)))
     for start in range(0, len(tokens), 8192):
         window = tokens[start : start + 8192]
         left = _incidence(sets_x, window)
         both += left @ (left if sets_x is sets_y else _incidence(sets_y, window)).T
+    return both
+
+
+def _alike_pairs(sets_x: list[np.ndarray], sets_y: list[np.ndarray], percent: int) -> np.ndarray:
+    """Which sets of one block reach the similarity with which of the other, as a matrix."""
+    sizes_x, sizes_y = np.array([len(s) for s in sets_x]), np.array([len(s) for s in sets_y])
+    both = _shared(sets_x, sets_y)
     return 100 * both >= percent * (sizes_x[:, None] + sizes_y[None, :] - both)
 
 
 def _inside_links(percent: int, as_pairs: bool):
-    """Of rows with nodes_a and nodes_b (null: the same block), all links as a and b, or as node and number of links."""
+    """Of pairs of blocks (heads_a, sets_a, heads_b, sets_b; null: the same block), all links as a and b, or as node and number of links."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             made = [(np.zeros(0, np.int64), np.zeros(0, np.int64))]
             for r in range(batch.num_rows):
-                ids_x, _, sets_x = _unpacked(batch.column(0)[r])
-                one = not batch.column(1)[r].is_valid
-                ids_y, _, sets_y = (ids_x, None, sets_x) if one else _unpacked(batch.column(1)[r])
+                ids_x, _, sets_x = _unpacked(batch.column(0)[r], batch.column(1)[r])
+                one = not batch.column(2)[r].is_valid
+                ids_y, _, sets_y = (ids_x, None, sets_x) if one else _unpacked(batch.column(2)[r], batch.column(3)[r])
                 good = _alike_pairs(sets_x, sets_y, percent)
                 i, j = np.nonzero(np.triu(good, 1) if one else good)
                 a, b = ids_x[i], ids_y[j]
@@ -240,6 +294,13 @@ def _incidence(sets: list[np.ndarray], window: np.ndarray) -> np.ndarray:
     return out
 
 
+def _with_blocks(pairs: DataFrame, blocks: DataFrame, columns: list[str]) -> DataFrame:
+    """Columns of both blocks beside each pair of block numbers (id_a, id_b)."""
+    for s in "ab":
+        pairs = pairs.join(blocks.select(F.col("id").alias(f"id_{s}"), *[F.col(c).alias(f"{c}_{s}") for c in columns]), f"id_{s}")
+    return pairs
+
+
 def _fits(x: str, y: str, percent: int):
     return (F.least(x, y) * 100) >= (F.greatest(x, y) * percent)
 
@@ -250,10 +311,10 @@ class NgramJoin:
     def __init__(self, docs: DataFrame, width: int = 4, percent: int = 85):
         self.spark, self.docs, self.width, self.percent = docs.sparkSession, docs, width, percent
         ship(self.spark)
-        rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_or_empty().alias("text"))
+        rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_mark().alias("mark"), text_or_empty().alias("text"))
         with small_batches(self.spark):
             steps = self.spark.sparkContext.broadcast(rarity_steps(docs, width))
-            self.rows = materialise(rows.mapInPandas(_signatures(width, percent, steps), "doc_id long, n long, node long, prefix array<long>"), "join-signatures")
+            self.rows = materialise(rows.mapInPandas(_signatures(width, percent, steps), "doc_id long, mark long, n long, node long, prefix array<long>"), "join-signatures")
         steps.unpersist()
 
     def shared(self) -> DataFrame:
@@ -286,17 +347,21 @@ class NgramJoin:
         return pairs.select(F.least("node_a", "node_b").alias("a"), F.greatest("node_a", "node_b").alias("b"))
 
     def verified(self, pairs: DataFrame, sets: DataFrame) -> DataFrame:
-        sides = pairs.join(sets.select(F.col("node").alias("a"), F.col("tokens").alias("tokens_a")), "a").join(sets.select(F.col("node").alias("b"), F.col("tokens").alias("tokens_b")), "b")
+        """The pairs that are alike: first those whose prefixes under every further order share enough, then of these the whole sets."""
+        side = lambda s, *columns: sets.select(F.col("node").alias(s), *[F.col(c).alias(f"{c}_{s}") for c in columns])
         with small_batches(self.spark):
-            return materialise(sides.mapInPandas(_verify(self.percent), "a long, b long"), "join-links")
+            heads = pairs.join(side("a", "n", *FURTHER), "a").join(side("b", "n", *FURTHER), "b")
+            maybe = materialise(heads.mapInPandas(_may_be_alike(self.percent), "a long, b long"), "join-maybe")
+            whole = maybe.join(side("a", "tokens"), "a").join(side("b", "tokens"), "b")
+            return materialise(whole.mapInPandas(_verify(self.percent), "a long, b long"), "join-links")
 
     def sets(self, nodes: DataFrame) -> DataFrame:
-        """Whole sets of the given nodes, from one document of each."""
+        """Whole sets of the given nodes, their sizes and their prefixes under the further orders, from one document of each."""
         wanted = materialise(self.rows.join(nodes, "node", "left_semi").groupBy("node").agg(F.min("doc_id").alias("doc_id")).select("doc_id").distinct(), "join-wanted")
         some = F.broadcast(wanted) if wanted.count() <= BROADCAST_IDS else wanted
         rows = self.docs.select(F.col("doc_id").cast("long").alias("doc_id"), text_or_empty().alias("text"))
         # eqNullSafe: a row without doc_id can stand for a node, too
-        found = rows.join(some, rows.doc_id.eqNullSafe(some.doc_id), "left_semi").mapInPandas(_sets(self.width), "node long, tokens binary")
+        found = rows.join(some, rows.doc_id.eqNullSafe(some.doc_id), "left_semi").mapInPandas(_sets(self.width, self.percent), "node long, n long, tokens binary, " + ", ".join(f"{o} binary" for o in FURTHER))
         with small_batches(self.spark):
             return materialise(found.dropDuplicates(["node"]), "join-sets")
 
@@ -324,32 +389,38 @@ class NgramJoin:
         whole = large.groupBy("token").agg(F.count(F.lit(1)).alias("all"), F.bit_xor(F.xxhash64("node")).alias("mark")).groupBy("all", "mark").agg(F.min("token").alias("token")).select("token")
         parts = large.groupBy("token", "one").agg(F.count(F.lit(1)).alias("of")).join(whole, "token").select(F.col("token").alias("of_token"), F.col("one").alias("of_one"), "of")
         dealt = large.join(parts, F.col("token").eqNullSafe(F.col("of_token")) & F.col("one").eqNullSafe(F.col("of_one"))).select("token", "node", "label", "one", F.pmod(F.xxhash64("node"), F.ceil(F.col("of") / BLOCK_NODES)).alias("block"))
-        full = dealt.join(sets, "node").groupBy("token", "one", "block").agg(F.collect_list(F.struct("node", "label", "tokens")).alias("nodes"))
+        member = F.struct("node", "label", "n", *FURTHER, "tokens")
+        full = dealt.join(sets, "node").groupBy("token", "one", "block").agg(F.collect_list(member).alias("members"))
+        heads = F.transform("members", lambda m: F.struct(*[m[c].alias(c) for c in ("node", "label", "n", *FURTHER)]))
+        full = full.select("token", "one", "block", F.monotonically_increasing_id().alias("id"), heads.alias("heads"), F.transform("members", lambda m: m["tokens"]).alias("sets"))
         full = materialise(full, "join-blocks")
-        x, y = (full.select("token", *[F.col(c).alias(f"{c}_{s}") for c in ("one", "block", "nodes")]) for s in "ab")
+        x, y = (full.select("token", *[F.col(c).alias(f"{c}_{s}") for c in ("one", "block", "id")]) for s in "ab")
         order = F.struct(F.coalesce("one_a", F.lit(0)), "block_a") <= F.struct(F.coalesce("one_b", F.lit(0)), "block_b")
-        both = x.join(y, "token").filter(order & ~F.coalesce(F.col("one_a") == F.col("one_b"), F.lit(False)))
-        with small_batches(self.spark, 64):
-            return materialise(both.select("nodes_a", "nodes_b").mapInArrow(_block_links(self.percent), "a long, b long"), "join-links")
+        both = x.join(y, "token").filter(order & ~F.coalesce(F.col("one_a") == F.col("one_b"), F.lit(False))).select("id_a", "id_b")
+        with small_batches(self.spark, 32):
+            asked = _with_blocks(both, full, ["heads"]).select("id_a", "id_b", "heads_a", "heads_b")
+            maybe = materialise(asked.mapInArrow(_block_candidates(self.percent), "id_a long, id_b long"), "join-block-pairs")
+            found = _with_blocks(maybe, full, ["heads", "sets"]).select("heads_a", "sets_a", "heads_b", "sets_b")
+            return materialise(found.mapInArrow(_block_links(self.percent), "a long, b long"), "join-links")
 
     def inside(self, labels: DataFrame, sets: DataFrame, as_pairs: bool) -> DataFrame:
         """All links (a, b), each once, or the number of links of each node (node, links), in parts to be added up; labels: node and label of the components."""
         names = "a long, b long" if as_pairs else "node long, links long"
         sized = labels.join(labels.groupBy("label").agg(F.count(F.lit(1)).alias("k")), "label").filter("k > 1")
         members = sized.withColumn("blocks", F.ceil(F.col("k") / BLOCK_NODES)).join(sets, "node")
-        kept = F.collect_list(F.struct("node", "label", "tokens")).alias("nodes")
-        empty = F.lit(None).cast("array<struct<node:long,label:long,tokens:binary>>").alias("nodes_b")
-        whole = members.filter("blocks = 1").groupBy("label").agg(kept).select(F.col("nodes").alias("nodes_a"), empty)
+        heads = F.transform("members", lambda m: F.struct(m["node"].alias("node"), m["label"].alias("label"))).alias("heads")
+        blocked = lambda rows, *key: rows.groupBy(*key).agg(F.collect_list(F.struct("node", "label", "tokens")).alias("members")).select("label", heads, F.transform("members", lambda m: m["tokens"]).alias("sets"))
+        nothing = (F.lit(None).cast("array<struct<node:long,label:long>>").alias("heads_b"), F.lit(None).cast("array<binary>").alias("sets_b"))
+        alone = lambda blocks: blocks.select(F.col("heads").alias("heads_a"), F.col("sets").alias("sets_a"), *nothing)
+        whole = alone(blocked(members.filter("blocks = 1"), "label"))
         cut = members.filter("blocks > 1").withColumn("block", F.pmod(F.xxhash64("node"), "blocks"))
-        cut = materialise(cut.groupBy("label", "block").agg(kept), "join-inside")
+        cut = materialise(blocked(cut, "label", "block").withColumn("id", F.monotonically_increasing_id()), "join-inside")
         # Pairs of blocks, not blocks, are dealt out: a large component is work for many tasks.
-        x, y = (cut.select("label", F.col("block").alias(f"block_{s}")) for s in "ab")
-        pairs = x.join(y, "label").filter("block_a < block_b")
-        left, right = (cut.select("label", F.col("block").alias(f"block_{s}"), F.col("nodes").alias(f"nodes_{s}")) for s in "ab")
-        across = pairs.join(left, ["label", "block_a"]).join(right, ["label", "block_b"]).select("nodes_a", "nodes_b")
-        own = cut.select(F.col("nodes").alias("nodes_a"), empty)
-        with small_batches(self.spark, 64):
-            parts = [materialise(p.mapInArrow(_inside_links(self.percent, as_pairs), names), "join-inside-links") for p in (whole, own, across)]
+        x, y = (cut.select("label", F.col("id").alias(f"id_{s}")) for s in "ab")
+        pairs = x.join(y, "label").filter("id_a < id_b").select("id_a", "id_b")
+        across = _with_blocks(pairs, cut, ["heads", "sets"]).select("heads_a", "sets_a", "heads_b", "sets_b")
+        with small_batches(self.spark, 32):
+            parts = [materialise(p.mapInArrow(_inside_links(self.percent, as_pairs), names), "join-inside-links") for p in (whole, alone(cut), across)]
         return parts[0].unionByName(parts[1]).unionByName(parts[2])
 
     def links(self) -> DataFrame:
@@ -376,6 +447,15 @@ class NgramJoin:
         every = full.unionByName(self.rows.filter("n = 0").select("doc_id", F.col("n").alias("n_shingles"), F.col("doc_id").alias("component_id"), none.alias("n_links"), none.alias("component_links")))
         return every if counted else every.drop("n_links", "component_links")
 
+    def representatives(self) -> DataFrame:
+        """doc_id and mark (text_mark) of one document of each component: that with the smallest doc_id (null last), then mark. Documents without a shingle all stand for themselves."""
+        found, _ = self.connecting()
+        labels = materialise(components(found), "join-labels")
+        first = F.min(F.struct(F.col("doc_id").isNull().alias("no_id"), "doc_id", "mark")).alias("first")
+        nodes = self.rows.filter("n > 0").groupBy("node").agg(first).join(labels, "node", "left")
+        chosen = nodes.groupBy(F.coalesce("label", "node").alias("label")).agg(F.min("first").alias("first")).select("first.doc_id", "first.mark")
+        return materialise(chosen.unionByName(self.rows.filter("n = 0").select("doc_id", "mark").distinct()), "join-chosen")
+
 
 def op7_ngram_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Components of all documents linked by a Jaccard similarity of 0.85 over four-word shingles, with their numbers of links."""
