@@ -4,6 +4,12 @@ Language identification removes documents without a recognisable language, the n
 keeps one document of each group of near copies, personal data is masked, sources are mixed to their
 target weights (a document taken twice stays twice, one taken no time goes), and texts are encoded to
 byte-level BPE. Stages but the last return the columns of documents; labels are not used.
+
+Defined results: a document is its doc_id (null is an id like others) with its text. Null and empty texts and
+texts without a letter go in the first stage; when no language can be learnt all others stay. Repeated
+rows are one document from the second stage on; of one doc_id with different texts each text is a
+document. Very long texts are whole. A null source is a source of its own. An empty table gives no
+rows from each stage; columns other than those of documents are not read, whatever their names.
 """
 
 from __future__ import annotations
@@ -12,7 +18,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from contrastry.llm import bpe, language, mixing, ngram_join, pii
-from contrastry.llm.common import materialise, table
+from contrastry.llm.common import materialise, table, text_mark
 
 COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
 
@@ -27,11 +33,11 @@ def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The document with the smallest id of each component, and of repeated rows of it one."""
-    classes = ngram_join.NgramJoin(docs, width=5, percent=80).classes(counted=False)
-    first = classes.filter(F.col("doc_id") == F.col("component_id")).select("doc_id").distinct()
-    numbered = docs.filter("doc_id is null").unionByName(docs.join(first, "doc_id", "left_semi").dropDuplicates(["doc_id"]).select(docs.columns))
-    return numbered.select(*COLUMNS)
+    """One document of each component: the smallest doc_id (null last), of its texts the one with the smallest mark; of repeated rows one."""
+    marked = docs.select(*COLUMNS, F.col("doc_id").cast("long").alias("key_id"), text_mark().alias("key_mark"))
+    chosen = ngram_join.NgramJoin(docs, width=5, percent=80).representatives()
+    same = F.col("key_id").eqNullSafe(chosen.doc_id) & (F.col("key_mark") == chosen.mark)
+    return marked.join(chosen, same, "left_semi").dropDuplicates(["key_id", "key_mark"]).select(*COLUMNS)
 
 
 def mask_personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -40,9 +46,8 @@ def mask_personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Dat
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Each document as often as the mix takes it."""
-    copies = mixing.mix(docs).filter("copies > 0").groupBy("doc_id").agg(F.max("copies").alias("copies"))
-    return docs.join(copies, "doc_id").select(*COLUMNS, F.explode(F.sequence(F.lit(1), F.col("copies"))).alias("copy")).select(*COLUMNS)
+    """Each row as often as the mix takes it, rows without doc_id and repeated rows too."""
+    return mixing.mixed(docs.select(*COLUMNS))
 
 
 def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
