@@ -35,7 +35,7 @@ VOCABULARY = "byte_bpe_multi_50k.tiktoken"
 class TreeCoder:
     """Encoder and decoder over a rank file."""
 
-    def __init__(self, ranks_path: str, pattern: str = _tokenizer_assets.PATTERN, leaf_chars: int = 4096, window_chars: int = 64):
+    def __init__(self, ranks_path: str, pattern: str = _tokenizer_assets.PATTERN, leaf_chars: int = 256, window_chars: int = 32):
         with open(ranks_path, "rb") as f:
             ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, f)}
         self.base = tiktoken.Encoding("ranks", pat_str=pattern, mergeable_ranks=ranks, special_tokens={})
@@ -92,7 +92,7 @@ class TreeCoder:
             raise AssertionError("a window does not begin and end between tokens")
         return n
 
-    def decode(self, ids: list[int], leaf_ids: int = 4096) -> bytes:
+    def decode(self, ids: list[int], leaf_ids: int = 64) -> bytes:
         if len(ids) <= leaf_ids:
             return self.base.decode_bytes(ids)
         mid = len(ids) // 2
