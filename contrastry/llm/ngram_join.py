@@ -54,6 +54,8 @@ ORDER_SEEDS = (0x5851F42D4C957F2D, 0x14057B7EF767814F)
 FURTHER = [f"order_{i}" for i in range(len(ORDER_SEEDS))]
 #: Buckets of more nodes are compared in blocks of about BLOCK_NODES.
 SMALL_BUCKET, BLOCK_NODES = 48, 128
+#: Blocks of nodes of one component hold about so many nodes or bytes of sets.
+INSIDE_NODES, INSIDE_BYTES = 1024, 1 << 20
 #: Up to so many ids of nodes with candidates are broadcast; more are joined by a shuffle.
 BROADCAST_IDS = 1_000_000
 
@@ -231,8 +233,9 @@ def _shared(sets_x: list[np.ndarray], sets_y: list[np.ndarray]) -> np.ndarray:
     """Sizes of the intersections of sorted sets of one block with those of the other, as a matrix."""
     tokens = np.unique(np.concatenate([*sets_x, *sets_y]))
     both = np.zeros((len(sets_x), len(sets_y)))
-    for start in range(0, len(tokens), 8192):
-        window = tokens[start : start + 8192]
+    step = max(512, (1 << 21) // max(len(sets_x), len(sets_y)))
+    for start in range(0, len(tokens), step):
+        window = tokens[start : start + step]
         left = _incidence(sets_x, window)
         both += left @ (left if sets_x is sets_y else _incidence(sets_y, window)).T
     return both
@@ -355,6 +358,11 @@ class NgramJoin:
             whole = maybe.join(side("a", "tokens"), "a").join(side("b", "tokens"), "b")
             return materialise(whole.mapInPandas(_verify(self.percent), "a long, b long"), "join-links")
 
+    def of_nodes(self, sets: DataFrame, nodes: DataFrame) -> DataFrame:
+        """The rows of sets for some nodes; few nodes are broadcast, so that the sets of all others are not shuffled."""
+        nodes = materialise(nodes.select("node").distinct(), "join-nodes")
+        return sets.join(F.broadcast(nodes) if nodes.count() <= BROADCAST_IDS else nodes, "node", "left_semi")
+
     def sets(self, nodes: DataFrame) -> DataFrame:
         """Whole sets of the given nodes, their sizes and their prefixes under the further orders, from one document of each."""
         wanted = materialise(self.rows.join(nodes, "node", "left_semi").groupBy("node").agg(F.min("doc_id").alias("doc_id")).select("doc_id").distinct(), "join-wanted")
@@ -390,7 +398,7 @@ class NgramJoin:
         parts = large.groupBy("token", "one").agg(F.count(F.lit(1)).alias("of")).join(whole, "token").select(F.col("token").alias("of_token"), F.col("one").alias("of_one"), "of")
         dealt = large.join(parts, F.col("token").eqNullSafe(F.col("of_token")) & F.col("one").eqNullSafe(F.col("of_one"))).select("token", "node", "label", "one", F.pmod(F.xxhash64("node"), F.ceil(F.col("of") / BLOCK_NODES)).alias("block"))
         member = F.struct("node", "label", "n", *FURTHER, "tokens")
-        full = dealt.join(sets, "node").groupBy("token", "one", "block").agg(F.collect_list(member).alias("members"))
+        full = dealt.join(self.of_nodes(sets, dealt), "node").groupBy("token", "one", "block").agg(F.collect_list(member).alias("members"))
         heads = F.transform("members", lambda m: F.struct(*[m[c].alias(c) for c in ("node", "label", "n", *FURTHER)]))
         full = full.select("token", "one", "block", F.monotonically_increasing_id().alias("id"), heads.alias("heads"), F.transform("members", lambda m: m["tokens"]).alias("sets"))
         full = materialise(full, "join-blocks")
@@ -406,14 +414,17 @@ class NgramJoin:
     def inside(self, labels: DataFrame, sets: DataFrame, as_pairs: bool) -> DataFrame:
         """All links (a, b), each once, or the number of links of each node (node, links), in parts to be added up; labels: node and label of the components."""
         names = "a long, b long" if as_pairs else "node long, links long"
-        sized = labels.join(labels.groupBy("label").agg(F.count(F.lit(1)).alias("k")), "label").filter("k > 1")
-        members = sized.withColumn("blocks", F.ceil(F.col("k") / BLOCK_NODES)).join(sets, "node")
+        sizes = labels.join(sets.select("node", "n"), "node").groupBy("label").agg(F.count(F.lit(1)).alias("k"), F.sum("n").alias("tokens")).filter("k > 1")
+        # Each block meets every other: the fewer blocks, the less is moved. Their bytes bound them, as sets differ much in size.
+        blocks = F.ceil(F.greatest(F.col("k") / INSIDE_NODES, F.col("tokens") * 8 / INSIDE_BYTES)).alias("blocks")
+        dealt = materialise(labels.join(sizes.select("label", blocks), "label"), "join-dealt")
+        members = lambda rows: rows.join(self.of_nodes(sets.select("node", "tokens"), rows), "node")
         heads = F.transform("members", lambda m: F.struct(m["node"].alias("node"), m["label"].alias("label"))).alias("heads")
         blocked = lambda rows, *key: rows.groupBy(*key).agg(F.collect_list(F.struct("node", "label", "tokens")).alias("members")).select("label", heads, F.transform("members", lambda m: m["tokens"]).alias("sets"))
         nothing = (F.lit(None).cast("array<struct<node:long,label:long>>").alias("heads_b"), F.lit(None).cast("array<binary>").alias("sets_b"))
         alone = lambda blocks: blocks.select(F.col("heads").alias("heads_a"), F.col("sets").alias("sets_a"), *nothing)
-        whole = alone(blocked(members.filter("blocks = 1"), "label"))
-        cut = members.filter("blocks > 1").withColumn("block", F.pmod(F.xxhash64("node"), "blocks"))
+        whole = alone(blocked(members(dealt.filter("blocks = 1")), "label"))
+        cut = members(dealt.filter("blocks > 1")).withColumn("block", F.pmod(F.xxhash64("node"), "blocks"))
         cut = materialise(blocked(cut, "label", "block").withColumn("id", F.monotonically_increasing_id()), "join-inside")
         # Pairs of blocks, not blocks, are dealt out: a large component is work for many tasks.
         x, y = (cut.select("label", F.col("id").alias(f"id_{s}")) for s in "ab")
