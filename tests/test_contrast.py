@@ -298,8 +298,8 @@ def test_explain_and_antimonotone(spark, frame):
     two = explain_intervention(frame.filter("bad"), frame.filter("not bad"), ["a"], "v", "sum", "v", "count", max_order=1).collect()
     for x in two:
         assert x.intervention == pytest.approx(sum(r[3] for r in rows if r[4] and r[0] != x.a) / sum(not r[4] and r[0] != x.a for r in rows))
-    assert check_antimonotone(support(), 0.05, frame, F.col("bad"), ON).isEmpty()
-    assert not check_antimonotone(risk_ratio(), 1.4, frame, F.col("bad"), ON).isEmpty()
+    assert check_antimonotone(support(), 0.05, frame, F.col("bad"), ["a", "c"]).isEmpty()
+    assert not check_antimonotone(risk_ratio(), 1.4, frame, F.col("bad"), ["a", "c"]).isEmpty()
     assert influence("v", agg="var").aggs != intervention("v", "avg").aggs
 
 
