@@ -9,6 +9,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.metrics import influence, intervention, support
+from ..sources.shared import settled
 from ..spec import Clause, Metric, PhysicalOptions
 from .contrast import SIDE, contrast_by
 
@@ -44,7 +45,7 @@ def check_antimonotone(metric: Metric, threshold: float, df: DataFrame, is_test:
     """
     free = Metric(metric.name, metric.aggs, lambda v: F.coalesce(metric.h(v), F.lit(float("-inf"))), bitmap_ok=False)
     every = contrast_by(df, is_test, on, [free >= float("-inf")], max_order, False, PhysicalOptions(prune_items=False))
-    every = every.filter("test_count > 0 or control_count > 0")
+    every, _ = settled(every.filter("test_count > 0 or control_count > 0"), "every-explanation")
     out = None
     for n in range(2, min(max_order, len(on)) + 1):
         for cols in combinations(range(len(on)), n):
