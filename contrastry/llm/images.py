@@ -10,9 +10,9 @@ all scales together, and so many corners as then agree within the tolerance are
 votes are a match. The area of agreement lies around the fit, so there are no cell edges.
 
 Equal images are one class, and what is described, joined and returned are classes: a group of exact
-copies with a third of all rows is one image. A search joins the tables of the query images with those
-of all images on (table, key), both shuffled, so neither side is held anywhere and all images are read
-once, however many queries there are. Before that, a bit map of fixed size that all query keys are
+copies with a third of all rows is one image. A search reads all images once, however many queries there
+are. Tables of a bounded number of query corners are handed to every task, which looks its images up.
+More are joined with the tables of all images on (table, key), both shuffled, so that neither side is held anywhere. Before such a join, a bit map of fixed size that all query keys are
 hashed into tells which rows of the images can have a partner; the others are never written. A pair of
 corners that shares several keys counts under the first. The pairs of one query and one image meet as
 one row of arrays and are voted on together, whatever the files and batches were.
@@ -163,7 +163,10 @@ def classes(images: DataFrame) -> DataFrame:
 # --- Hamming tables ------------------------------------------------------------------------------
 
 ROWS = "key long, image_id long, corner int, scale float, y float, x float, angle float, w0 long, w1 long, w2 long, w3 long"
+PAIRS = ", ".join(f"image_id_{s} long, corner_{s} int, scale_{s} float, y_{s} float, x_{s} float, angle_{s} float" for s in "qi")
 MAP_BITS, MAP_BLOCK = 26, 1 << 17
+#: Up to so many corners of queries (some 40 MB of tables) are broadcast.
+BROADCAST_CORNERS = 250_000
 
 
 def table_keys(bits: np.ndarray) -> np.ndarray:
@@ -231,9 +234,78 @@ def _keyed(there):
     return run
 
 
-def corner_pairs(queries: DataFrame, everything: DataFrame, most_bits: int) -> DataFrame:
-    """query_id, image_id and both corners of every pair of descriptors that share a key and differ in at most so many bits, each once."""
+class HammingTables:
+    """Eight sorted key tables over the descriptors of a bounded number of query corners; rows as in CORNERS."""
+
+    def __init__(self, rows: list):
+        sizes = [len(r.y) for r in rows]
+        self.ids = np.repeat(np.array([r.image_id for r in rows], dtype=np.int64), sizes)
+        self.corner = np.concatenate([np.arange(n, dtype=np.int32) for n in sizes]) if rows else np.zeros(0, np.int32)
+        self.place = {c: np.array([v for r in rows for v in r[c]], dtype=np.float32) for c in ("scale", "y", "x", "angle")}
+        self.bits = np.frombuffer(b"".join(bytes(r.descriptors) for r in rows), dtype=np.uint8).reshape(-1, TESTS // 8)
+        keys = np.ascontiguousarray(self.bits).view("<u4")
+        self.order = [np.argsort(keys[:, t], kind="stable") for t in range(TABLES)]
+        self.keys = [keys[o, t] for t, o in enumerate(self.order)]
+
+    def near(self, bits: np.ndarray, most: int, step: int = 500_000) -> tuple[np.ndarray, np.ndarray]:
+        """Pairs (row of bits, row of the tables) that share a key and differ in at most so many bits, once each; rows go in steps of about so many key hits."""
+        keys = np.ascontiguousarray(bits).view("<u4")
+        hits = sum((np.searchsorted(k, keys[:, t], "right") - np.searchsorted(k, keys[:, t], "left") for t, k in enumerate(self.keys)), np.zeros(len(bits), np.int64))
+        cuts = [0, *(np.flatnonzero(np.diff(np.cumsum(hits) // step)) + 1).tolist(), len(bits)]
+        parts = [self._near(bits[a:b], keys[a:b], most, a) for a, b in zip(cuts, cuts[1:]) if b > a]
+        return tuple(np.concatenate(x) for x in zip(*parts)) if parts else (np.zeros(0, np.int64), np.zeros(0, np.int64))
+
+    def _near(self, bits: np.ndarray, keys: np.ndarray, most: int, first: int) -> tuple[np.ndarray, np.ndarray]:
+        found = []
+        for t in range(TABLES):
+            low, high = np.searchsorted(self.keys[t], keys[:, t], "left"), np.searchsorted(self.keys[t], keys[:, t], "right")
+            n = high - low
+            mine = np.repeat(np.arange(len(bits)), n)
+            place = np.arange(len(mine)) - np.repeat(np.cumsum(n) - n, n) + np.repeat(low, n)
+            found.append(mine * len(self.bits) + self.order[t][place])
+        both = np.unique(np.concatenate(found))
+        mine, other = both // max(1, len(self.bits)), both % max(1, len(self.bits))
+        good = np.zeros(len(both), dtype=bool)
+        for a in range(0, len(both), 100_000):
+            part = slice(a, a + 100_000)
+            good[part] = np.bitwise_count(bits[mine[part]] ^ self.bits[other[part]]).sum(axis=1) <= most
+        return mine[good] + first, other[good]
+
+
+def _near(tables, most_bits: int, least: int):
+    """Pairs of corners found in broadcast tables, of images that have at least so many with a query."""
+
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        t = tables.value
+        for batch in batches:
+            for a, b in _stretches(batch["y"].map(len).to_numpy("int64")):
+                part = batch.iloc[a:b]
+                sizes = part["y"].map(len).to_numpy("int64")
+                image = np.repeat(np.arange(len(part)), sizes)
+                number = np.arange(len(image)) - np.repeat(np.cumsum(sizes) - sizes, sizes)
+                mine, other = t.near(np.frombuffer(b"".join(part["descriptors"]), np.uint8).reshape(-1, TESTS // 8), most_bits)
+                _, which, n = np.unique(np.column_stack([t.ids[other], image[mine]]), axis=0, return_inverse=True, return_counts=True)
+                keep = n[which.ravel()] >= least
+                mine, other = mine[keep], other[keep]
+                asked = {"image_id_q": t.ids[other], "corner_q": t.corner[other], **{f"{c}_q": x[other] for c, x in t.place.items()}}
+                held = {"image_id_i": part["image_id"].to_numpy("int64")[image[mine]], "corner_i": number[mine].astype("int32"), **{f"{c}_i": np.concatenate(part[c].to_list())[mine] for c in t.place}}
+                yield pd.DataFrame(asked | held)
+
+    return run
+
+
+def corner_pairs(queries: DataFrame, everything: DataFrame, most_bits: int, least: int = 1) -> DataFrame:
+    """image_id_q, image_id_i and both corners of every pair of descriptors that share a key and differ in at most so many bits, each once.
+
+    Images with fewer than least such pairs with a query may be left out. Up to BROADCAST_CORNERS query corners are handed to
+    every task, which looks its images up; more are joined by a shuffle of both sides' keys.
+    """
     spark = everything.sparkSession
+    ship(spark)
+    if (queries.agg(F.sum(F.size("y"))).first()[0] or 0) <= BROADCAST_CORNERS:
+        tables = spark.sparkContext.broadcast(HammingTables(queries.orderBy("image_id").collect()))
+        with small_batches(spark, 500):
+            return materialise(everything.mapInPandas(_near(tables, most_bits, least), PAIRS), "image-pairs")
     there = spark.sparkContext.broadcast(key_map(queries))
     renamed = lambda df, s: df.select("key", *[F.col(c).alias(f"{c}_{s}") for c in df.columns if c != "key"])
     with small_batches(spark, 500):
@@ -339,7 +411,7 @@ def search(queries: DataFrame, everything: DataFrame, most_bits: int = 24, min_v
     queries, everything = (materialise(number(x), "image-rows") for x in (queries, everything))
     ids = lambda df, name: df.select(F.col("row").alias(f"{name}_row"), F.col("image_id").alias(f"{name}_id"))
     as_rows = lambda df: df.withColumn("image_id", F.col("row")).drop("row")
-    pairs = corner_pairs(as_rows(queries), as_rows(everything), most_bits)
+    pairs = corner_pairs(as_rows(queries), as_rows(everything), most_bits, min_votes)
     both = pairs.groupBy("image_id_q", "image_id_i").agg(F.collect_list(F.struct(*PAIR)).alias("pairs")).filter(F.size("pairs") >= min_votes)
     both = both.join(ids(queries, "query"), F.col("image_id_q") == F.col("query_row")).join(ids(everything, "image"), F.col("image_id_i") == F.col("image_row"))
     with small_batches(spark, 200):

@@ -5,6 +5,7 @@ import hashlib
 import random
 
 import numpy as np
+import pytest
 from pyspark.sql import functions as F
 
 from contrastry.llm import images, url_lists, warc
@@ -160,7 +161,9 @@ def test_hamming_tables_share_a_key_within_seven_bits():
     assert (images.table_keys(bits) == images.table_keys(np.packbits(flipped, axis=1))).any(axis=1).all()
 
 
-def test_pairs_of_corners_equal_brute_force(spark):
+@pytest.mark.parametrize("most", [0, 250_000])
+def test_pairs_of_corners_equal_brute_force(spark, monkeypatch, most):
+    monkeypatch.setattr(images, "BROADCAST_CORNERS", most)
     r = np.random.default_rng(4)
     base = r.integers(0, 256, (12, 32), dtype=np.uint8)
 
