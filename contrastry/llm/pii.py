@@ -160,8 +160,13 @@ def mask(docs: DataFrame, **options) -> DataFrame:
     return joined.withColumn("text", F.when(F.col("m_spans").isNull(), F.col("text")).otherwise(masked)).drop("m_doc", "m_mark", "m_spans")
 
 
+def _of_kind(i: int):
+    """A test of a span's kind; of one argument, as a second one would be the span's index."""
+    return lambda s: s["kind"] == i
+
+
 def op1_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Personal data in every document: counts and digest of base spans, and all spans."""
     found = detect(table(spark, sf_dir, "documents"))
-    counts = [F.size(F.filter("base", lambda s, i=i: s["kind"] == i)).cast("long").alias(f"n_{k}") for i, k in enumerate(KINDS)]
+    counts = [F.size(F.filter("base", _of_kind(i))).cast("long").alias(f"n_{k}") for i, k in enumerate(KINDS)]
     return found.select("doc_id", *counts, F.sha2(written(F.col("base")), 256).alias("base_sha256"), written(F.concat("base", "added")).alias("spans"), F.size("added").cast("long").alias("n_added"))
