@@ -2,8 +2,11 @@
 
 from __future__ import annotations
 
+import ctypes
+from collections.abc import Callable, Iterator
 from contextlib import contextmanager
 
+import pyarrow as pa
 from pyspark.errors import AnalysisException
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -14,7 +17,7 @@ from ..sources.shared import new_folder, ship, written
 WORD = r"[^\x20\x09-\x0D]+"
 
 work_dir, materialise = new_folder, written
-__all__ = ["WORD", "learnable", "materialise", "ship", "small_batches", "table", "text_mark", "text_or_empty", "with_places", "work_dir"]
+__all__ = ["WORD", "learnable", "materialise", "released", "ship", "small_batches", "table", "text_mark", "text_or_empty", "with_places", "work_dir"]
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -59,3 +62,22 @@ def small_batches(spark: SparkSession, rows: int = 1000, size: str = "16m"):
     finally:
         for k, v in before.items():
             spark.conf.set(k, v) if v is not None else spark.conf.unset(k)
+
+
+def give_back() -> None:
+    """Free memory that the allocators hold goes back to the system."""
+    pa.default_memory_pool().release_unused()
+    if trim := getattr(ctypes.CDLL(None), "malloc_trim", None):  # glibc only
+        trim(0)
+
+
+def released(run: Callable[[Iterator], Iterator]) -> Callable[[Iterator], Iterator]:
+    """run, after whose last batch the worker gives its free memory back: it is kept for later tasks, beside a JVM that needs the room."""
+
+    def wrapped(batches: Iterator) -> Iterator:
+        try:
+            yield from run(batches)
+        finally:
+            give_back()
+
+    return wrapped

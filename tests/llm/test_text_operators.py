@@ -3,6 +3,7 @@
 import hashlib
 import random
 import re
+import sys
 import zlib
 
 import numpy as np
@@ -10,6 +11,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from contrastry.llm import bpe, fingerprint, language, mixing, ngram_join, pii, quality
+from contrastry.llm.common import released
 from contrastry.llm.hashing import shingle_sets
 
 DOCS = "doc_id long, text string, lang string, source string, n_chars long"
@@ -231,6 +233,25 @@ def test_ngram_join_matches_brute_force(spark, odd, empty, monkeypatch):
     assert ngram_join.NgramJoin(empty).classes().count() == 0
 
 
+@pytest.mark.skipif(not sys.platform.startswith("linux"), reason="reads /proc")
+def test_a_worker_gives_free_memory_back():
+    """What a task has freed below blocks still in use stays with the worker, unless it is given back."""
+    resident = lambda: int(open("/proc/self/statm").read().split()[1]) * 4096 / 1e6  # noqa: E731, SIM115
+    kept = []
+
+    def run(batches):
+        for batch in batches:
+            held = [bytearray(2000) for _ in range(50_000)]
+            kept.extend(held[::500])
+            yield batch
+
+    before = resident()
+    assert list(run(iter([1]))) == [1]
+    assert resident() - before > 60
+    assert list(released(run)(iter([2, 3]))) == [2, 3]
+    assert resident() - before < 30
+
+
 def test_ngram_join_loses_no_link(spark, monkeypatch):
     """A hot group of near copies has more links than connect it; each is found once."""
     r = random.Random(6)
