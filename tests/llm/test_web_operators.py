@@ -190,6 +190,27 @@ def test_pairs_of_corners_equal_brute_force(spark, monkeypatch, most):
     assert len(got) == len(set(got)) and set(got) == want and len(want) > 30
 
 
+def test_search_writes_matches_and_no_pairs_of_corners(spark, monkeypatch):
+    """Both forms of the search agree; with broadcast tables no written table has more rows than images or matches."""
+    vectors = [np.random.default_rng(k % 12).normal(size=64) + 0.05 * np.random.default_rng(100 + k).normal(size=64) for k in range(36)]
+    table = spark.createDataFrame([(k, v.astype("float32").tolist()) for k, v in enumerate(vectors)], "image_id long, image array<float>")
+    everything = images.describe(table, images.wave_image).cache()
+    queries = images.describe(table.filter("image_id < 12"), images._wave_copy, images.QUERY_SCALES).cache()
+    written, materialise = [], images.materialise
+
+    def counted(df, label):
+        out = materialise(df, label)
+        written.append(out.count())
+        return out
+
+    monkeypatch.setattr(images, "materialise", counted)
+    rounded = lambda rows: sorted((x.query_id, x.image_id, x.votes, *[round(v, 4) for v in x[3:]]) for x in rows)
+    here = rounded(images.search(queries, everything).collect())
+    assert len(here) >= 30 and max(written) <= max(36, len(here))
+    monkeypatch.setattr(images, "BROADCAST_CORNERS", 0)
+    assert rounded(images.search(queries, everything).collect()) == here
+
+
 def test_copies_are_one_class_and_groups_follow_matches(spark):
     vectors = [np.random.default_rng(k).normal(size=64).astype("float32").tolist() for k in range(6)]
     rows = [(i, vectors[i % 6], "x") for i in range(1, 31)] + [(40, None, "x"), (41, [], "x"), (None, vectors[0], "x"), (7, vectors[1], "x")]
